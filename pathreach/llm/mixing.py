@@ -4,8 +4,9 @@ Every source gets a target in words. A document's expected number of copies is
 its source's target over its size (scaled by an importance, if one is given). The
 integer part is certain; the rest, lambda, is an inclusion probability. Documents
 are ranked by random odds over inclusion odds, and the smallest ranks are taken
-until the words of the source's fractional part are reached, so that the sample
-has a fixed size in words and not one that varies by chance.
+as long as they fit in the words of the source's fractional part; one more document,
+of the size nearest to the gap that is left, closes it. So the sample has a fixed
+size in words and not one that varies by chance.
 
 Only DataFrame functions are used. The prefix of the ranking is found by radix
 selection (two rounds of 4096 bins per source, then a window over one bin), so a
@@ -92,7 +93,7 @@ def mix(
     are not read. An empty table gives an empty result.
     """
     weight = F.lit(1.0) if importance is None else F.greatest(F.coalesce(importance.cast("double"), F.lit(0.0)), F.lit(0.0))
-    slim = staged(docs.select("doc_id", "source", words(F.col("text")).alias("size"), weight.alias("imp")), "mix")
+    slim = staged(docs.select("doc_id", "source", words(F.col("text")).alias("size"), weight.alias("imp"), F.monotonically_increasing_id().alias("row")), "mix")
     sizes = slim.groupBy("source").agg(F.sum("size").alias("source_size"), F.sum(F.col("size") * F.col("imp")).alias("mass"))
     targets = source_targets(sizes.drop("mass"), weights, total_share, max_repeat)
     per_source = staged(
@@ -130,10 +131,17 @@ def mix(
     inside = live & (F.col("b1_x").isNull() | (F.col("b1") < F.col("b1_x")) | ((F.col("b1") == F.col("b1_x")) & (F.col("b2_x").isNull() | (F.col("b2") < F.col("b2_x")))))
     order = Window.partitionBy("source").orderBy("rank", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
     cum = F.sum("size").over(order)
-    # the document that crosses the line is taken if that comes nearer to it
-    edge = rows.filter(at_edge).withColumn("cum", cum).withColumn("extra", ((2 * F.col("cum") - F.col("size")) <= 2 * F.col("b2_need")).cast("long")).drop("cum")
+    edge = rows.filter(at_edge).withColumn("cum", cum).withColumn("extra", (F.col("cum") <= F.col("b2_need")).cast("long")).drop("cum")
     rest = rows.filter(~at_edge).withColumn("extra", F.coalesce(inside, F.lit(False)).cast("long"))
-    out = rest.unionByName(edge).withColumn("copies", F.col("whole").cast("long") + F.col("extra"))
+    keep = ["row", "doc_id", "source", "size", "source_size", "target", "need", "whole", "rank", "extra"]
+    chosen = staged(rest.unionByName(edge).select(*keep), "mix-chosen")
+    # the ranking stops short of the line; the document whose size is nearest to the gap closes it
+    gaps = chosen.groupBy("source").agg((F.first("need") - F.sum(F.col("extra") * F.col("size"))).alias("gap"))
+    open_rows = _with_sources(chosen.filter("extra = 0 AND rank IS NOT NULL"), gaps, small).withColumn("miss", F.abs(F.col("gap") - F.col("size")))
+    last = open_rows.filter("miss < gap").groupBy("source").agg(F.min_by("row", F.struct("miss", "rank", "doc_id", "row")).alias("last_row"))
+    out = _with_sources(chosen, last, small)
+    closes = F.coalesce(F.col("row") == F.col("last_row"), F.lit(False)).cast("long")
+    out = out.withColumn("copies", F.col("whole").cast("long") + F.col("extra") + closes)
     return out.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "source", "copies")
 
 
