@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, packing, token_files, topk
+from . import mixing, nbsvm, packing, token_files, topk, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_source_mix": mixing.op1_source_mix,
+        "op3_mil_toxicity": toxicity.op3_mil_toxicity,
+        "op5_nb_svm_quality": nbsvm.op5_nb_svm_quality,
         "op6_token_files": token_files.op6_token_files,
         "op8_tiered_packing": packing.op8_tiered_packing,
         "op10_exact_topk": topk.op10_exact_topk,
