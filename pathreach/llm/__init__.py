@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import brown_lm, mixing, nbsvm, packing, token_files, topk, toxicity
+from . import brown_lm, itq, mixing, nbsvm, packing, token_files, topk, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_source_mix": mixing.op1_source_mix,
         "op3_mil_toxicity": toxicity.op3_mil_toxicity,
+        "op4_itq_near_dup": itq.op4_itq_near_dup,
         "op5_nb_svm_quality": nbsvm.op5_nb_svm_quality,
         "op6_token_files": token_files.op6_token_files,
         "op8_tiered_packing": packing.op8_tiered_packing,
@@ -22,4 +23,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_exact_topk": topk.OP10_SQL}
+    return {"op4_itq_near_dup": itq.OP4_SQL, "op10_exact_topk": topk.OP10_SQL}
