@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import brown_lm, itq, mixing, nbsvm, packing, token_files, topk, toxicity
+from . import brown_lm, itq, mixing, nbsvm, order_minhash, packing, token_files, topk, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -16,6 +16,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_itq_near_dup": itq.op4_itq_near_dup,
         "op5_nb_svm_quality": nbsvm.op5_nb_svm_quality,
         "op6_token_files": token_files.op6_token_files,
+        "op7_order_minhash": order_minhash.op7_order_minhash,
         "op8_tiered_packing": packing.op8_tiered_packing,
         "op9_brown_class_lm": brown_lm.op9_brown_class_lm,
         "op10_exact_topk": topk.op10_exact_topk,
