@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import brown_lm, itq, mixing, nbsvm, order_minhash, packing, token_files, topk, toxicity
+from . import brown_lm, itq, mixing, nbsvm, order_minhash, packing, pii, token_files, topk, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_source_mix": mixing.op1_source_mix,
+        "op2_pii_surrogates": pii.op2_pii_surrogates,
         "op3_mil_toxicity": toxicity.op3_mil_toxicity,
         "op4_itq_near_dup": itq.op4_itq_near_dup,
         "op5_nb_svm_quality": nbsvm.op5_nb_svm_quality,

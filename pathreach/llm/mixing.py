@@ -94,6 +94,10 @@ def mix(
     """
     weight = F.lit(1.0) if importance is None else F.greatest(F.coalesce(importance.cast("double"), F.lit(0.0)), F.lit(0.0))
     slim = staged(docs.select("doc_id", "source", words(F.col("text")).alias("size"), weight.alias("imp"), F.monotonically_increasing_id().alias("row")), "mix")
+    return _mix(slim, weights, total_share, max_repeat, seed).select("doc_id", "size", "source_size", "target", "taken", "source", "copies")
+
+
+def _mix(slim: DataFrame, weights: Sequence[float], total_share: float, max_repeat: float, seed: int) -> DataFrame:
     sizes = slim.groupBy("source").agg(F.sum("size").alias("source_size"), F.sum(F.col("size") * F.col("imp")).alias("mass"))
     targets = source_targets(sizes.drop("mass"), weights, total_share, max_repeat)
     per_source = staged(
@@ -142,7 +146,19 @@ def mix(
     out = _with_sources(chosen, last, small)
     closes = F.coalesce(F.col("row") == F.col("last_row"), F.lit(False)).cast("long")
     out = out.withColumn("copies", F.col("whole").cast("long") + F.col("extra") + closes)
-    return out.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "source", "copies")
+    return out.withColumn("taken", F.col("copies") * F.col("size"))
+
+
+def mixed(docs: DataFrame, *, weights: Sequence[float] = (5, 2, 1), total_share: float = 1.0, max_repeat: float = 3.0, seed: int = 17) -> DataFrame:
+    """The mix itself: every row of `docs`, all columns, as many times as it is taken.
+
+    Rows without words are not taken. The other cases are as in `mix`.
+    """
+    numbered = docs.withColumn("_row", F.monotonically_increasing_id())
+    slim = staged(numbered.select("doc_id", "source", words(F.col("text")).alias("size"), F.lit(1.0).alias("imp"), F.col("_row").alias("row")), "mix")
+    took = _mix(slim, weights, total_share, max_repeat, seed).filter("taken > 0").select(F.col("row").alias("_took"), F.col("copies").alias("_copies"))
+    out = numbered.join(took, numbered["_row"] == took["_took"])
+    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
 
 
 def op1_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
