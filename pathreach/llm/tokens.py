@@ -23,8 +23,8 @@ import pyarrow.compute as pc
 
 BPE_FILE = "byte_bpe_50k.json"
 #: Bytes of text that are encoded at once, and pieces that a worker remembers.
-BATCH_BYTES = 8_000_000
-MEMORY = 500_000
+BATCH_BYTES = 6_000_000
+MEMORY = 400_000
 _CUT = "\x00"
 #: A wide test that Arrow can run, and the exact one for what it finds.
 _PERHAPS = r"\s\s|^\s|\s$|[^\x00-\x7F]\s|\s[^\x00-\x7F]|[\t\r\x0b\x0c]|[\x1c-\x1f]|<\||\x00"
@@ -56,7 +56,7 @@ class PieceEncoder:
         self.tokenizer = Tokenizer.from_file(path or tokenizer_path())
         self.merge = self.tokenizer.model.tokenize
         self.letters = _byte_letters()
-        self.memory: dict[str, bytes] = {}
+        self.pieces, self.ids = pa.array([], pa.string()), pa.array([], pa.binary())
         self.mark = {c: self._whole([c])[0] for c in ",."}
 
     def _whole(self, texts: list[str]) -> list[bytes]:
@@ -64,26 +64,36 @@ class PieceEncoder:
         return [array("i", e.ids).tobytes() for e in coded]
 
     def _unit(self, piece: str) -> bytes:
-        mapped = piece.encode().decode("latin-1").translate(self.letters)
+        if piece.isascii():
+            mapped = "\u0120" + piece[1:] if piece[0] == " " else piece
+        else:
+            mapped = piece.encode().decode("latin-1").translate(self.letters)
         return array("i", [t.id for t in self.merge(mapped)]).tobytes()
 
-    def _pieces(self, pieces: list[str]) -> list[bytes]:
-        """Ids of distinct pieces as little-endian bytes."""
-        memory = self.memory
-        if len(memory) > MEMORY:
-            memory.clear()
-        others = []
-        for p in pieces:
-            if p not in memory:
-                if _LETTERS.fullmatch(p):
-                    memory[p] = self._unit(p)
-                elif p[-1:] in self.mark and _LETTERS.fullmatch(p, 0, len(p) - 1):
-                    core = memory.get(p[:-1]) or self._unit(p[:-1])
-                    memory[p] = core + self.mark[p[-1]]
-                else:
-                    others.append(p)
-        memory.update(zip(others, self._whole(others), strict=True))
-        return [memory[p] for p in pieces]
+    def _encode_new(self, pieces: list[str]) -> list[bytes]:
+        out, others = [], []
+        for i, p in enumerate(pieces):
+            if _LETTERS.fullmatch(p):
+                out.append(self._unit(p))
+            elif p[-1:] in self.mark and _LETTERS.fullmatch(p, 0, len(p) - 1):
+                out.append(self._unit(p[:-1]) + self.mark[p[-1]])
+            else:
+                out.append(b"")
+                others.append(i)
+        for i, ids in zip(others, self._whole([pieces[i] for i in others]), strict=True):
+            out[i] = ids
+        return out
+
+    def _lookup(self, pieces: pa.Array) -> pa.Array:
+        """Places of distinct pieces in `self.ids`; new ones are encoded and remembered."""
+        if len(self.pieces) > MEMORY:
+            self.pieces, self.ids = self.pieces.slice(0, 0), self.ids.slice(0, 0)
+        place = pc.index_in(pieces, self.pieces)
+        new = pieces.filter(pc.is_null(place))
+        at = len(self.pieces)
+        self.ids = pa.concat_arrays([self.ids, pa.array(self._encode_new(new.to_pylist()), pa.binary())])
+        self.pieces = pa.concat_arrays([self.pieces, new])
+        return pc.replace_with_mask(place, pc.is_null(place), pa.array(np.arange(at, at + len(new), dtype=np.int32)))
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """String array (null: empty) -> (all ids as int32, offset of each text's ids)."""
@@ -96,8 +106,9 @@ class PieceEncoder:
         cut = pc.replace_substring(pc.replace_substring(plain, " ", _CUT + " "), "\n", f"{_CUT}\n{_CUT}")
         lists = pc.split_pattern(cut, _CUT)
         coded = lists.flatten().dictionary_encode()
-        known = pa.array(self._pieces(coded.dictionary.to_pylist()), pa.binary()).take(coded.indices)
-        ids = np.frombuffer(known.buffers()[2] or b"", np.int32)
+        place = self._lookup(coded.dictionary).take(coded.indices)
+        known = self.ids.take(place)
+        ids = np.frombuffer(known.buffers()[2] or b"", np.int32) if len(known) else np.zeros(0, np.int32)
         ends = np.frombuffer(known.buffers()[1], np.int32)[: len(known) + 1] // 4 if len(known) else np.zeros(1, np.int32)
         first = np.concatenate(([0], np.cumsum(pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64))))
         offsets = ends[first].astype(np.int64)
