@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def _col(c: Column | str) -> Column:
@@ -46,19 +47,19 @@ def hops(nodes: Column | str) -> Column:
     return F.transform(inner, lambda x, i: F.struct(x.alias("u"), F.get(nodes, i + 1).alias("v")))
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def path_overlap_py(a: pd.Series, b: pd.Series) -> pd.Series:
     """Arrow twin of path_overlap."""
     return pd.Series([len(set(x) & set(y)) for x, y in zip(a, b, strict=True)])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def pages_model(list_bytes: pd.Series) -> int:
     """Pages of 4096 bytes that a set of lists takes, each list read on its own."""
     return int((-(-list_bytes // 4096)).sum())
 
 
-@F.udtf(returnType="pos int, node string")
+@F.udtf(returnType=T.StructType([T.StructField("pos", T.IntegerType()), T.StructField("node", T.StringType())]))
 class AnswerSteps:
     """A rendered path 'a,b,c' as rows (pos, node)."""
 
