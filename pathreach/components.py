@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -38,6 +38,13 @@ def staged(df: DataFrame, name: str = "stage") -> DataFrame:
     return out
 
 
+def staged_count(df: DataFrame, name: str = "stage") -> tuple[DataFrame, int]:
+    """As `staged`, with the number of rows, counted while they are written."""
+    seen = Observation()
+    out = staged(df.observe(seen, F.count(F.lit(1)).alias("n")), name)
+    return out, int(seen.get["n"])
+
+
 def discard(df: DataFrame) -> None:
     """Delete the files of a table that `staged` wrote and nobody reads any more."""
     path = getattr(df, "_staged_at", None)

@@ -17,7 +17,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..components import discard, staged
+from ..components import discard, staged, staged_count
 
 #: Query batches up to here are broadcast.
 BROADCAST_QUERIES = 10_000
@@ -78,7 +78,7 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
             tails = frontier.join(edges, frontier["node"] == edges["u"]).select("qid", F.col("v").alias("node"), F.col("u").alias("parent"), F.lit(None).cast("long").alias("via_path"), F.lit(None).cast("int").alias("pos"))
             taken = None
         else:
-            at = staged(frontier.join(posting, "node").select("qid", "node", "path_id", "pos", "len"), "search-at")
+            at = frontier.join(posting, "node").select("qid", "node", "path_id", "pos", "len")
             hit = _hits(method, at, of_target, links, before_t, steps, number)
             if hit is not None:
                 hit = staged(hit, "search-hit")
@@ -100,7 +100,7 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
             seen_all = seen_all.unionByName(part)
         fresh = tails.join(seen_all.select("qid", "node"), ["qid", "node"], "left_anti")
         fresh = fresh.groupBy("qid", "node").agg(F.min(F.struct("via_path", "pos", "parent")).alias("x"))
-        fresh = staged(fresh.select("qid", "node", F.lit(number).alias("round"), "x.parent", "x.via_path", "x.pos"), "search-seen")
+        fresh, grown = staged_count(fresh.select("qid", "node", F.lit(number).alias("round"), "x.parent", "x.via_path", "x.pos"), "search-seen")
         if method in ("suffix", "edge_bfs"):
             hit = staged(fresh.join(_small(live.select("qid", F.col("t").alias("node")), n_q), ["qid", "node"]).select("qid", F.lit(number).alias("round"), "node", F.lit(None).cast("long").alias("hit_path"), F.lit(None).cast("int").alias("hit_pos")), "search-hit")
             hits.append(hit)
@@ -111,9 +111,8 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
         if taken is not None:
             marks = taken if marks is None else marks.unionByName(taken)
         frontier = frontier_next
-        left = frontier.agg(F.count(F.lit(1)), F.countDistinct("qid")).first()
-        log.append({"round": number, "frontier": left[0], "live": left[1]})
-        if not left[0]:
+        log.append({"round": number, "frontier": grown})
+        if not grown:
             break
     else:
         raise RuntimeError(f"queries are still open after {max_rounds} rounds")

@@ -44,7 +44,7 @@ def _json_k(duck: bool) -> str:
 
 
 def _session(duck: bool) -> str:
-    micros = "epoch_us(ts)" if duck else "unix_micros(ts)"
+    micros = "epoch_us(ts)" if duck else "unix_micros(CAST(ts AS TIMESTAMP))"
     return f"""
 SELECT user_id * 100000 + s AS path_id, k AS node, m AS o1, event_id AS o2 FROM (
   SELECT *, sum(CASE WHEN before IS NULL OR m - before > 1800000000 THEN 1 ELSE 0 END)
