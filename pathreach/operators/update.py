@@ -87,7 +87,7 @@ class IndexStore:
     def _write(self, rows: DataFrame, version: str) -> set[int]:
         out = f"{self.path}/{version}"
         rows.repartition("bucket").sortWithinPartitions("bucket", "node", "path_id").write.partitionBy("bucket").parquet(out)
-        touched = {r[0] for r in self.spark.read.parquet(out).select("bucket").distinct().collect()}  # at most `buckets` numbers
+        touched = {r[0] for r in self.spark.read.schema(rows.schema).parquet(out).select("bucket").distinct().collect()}  # at most `buckets` numbers
         self.manifest |= {b: f"{out}/bucket={b}" for b in touched}
         return touched
 

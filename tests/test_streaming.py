@@ -26,10 +26,10 @@ def events(spark, folder):
 
 
 def test_index_from_stream(spark, tmp_path):
-    batch = events(spark, str(tmp_path)).withColumn("ts", F.col("ts").cast("timestamp"))
+    batch = events(spark, f"{tmp_path}/in").withColumn("ts", F.col("ts").cast("timestamp"))
     store = IndexStore(spark, buckets=2)
     store.build(spark.createDataFrame([], "node long, path_id long, pos int, len int"))
-    stream = sessions.stream_events(spark, f"{tmp_path}/*")
+    stream = sessions.stream_events(spark, f"{tmp_path}/in/*")
     q = sessions.maintain_stream(stream, store, str(tmp_path / "ck"), merge_every=2)
     q.awaitTermination()
     got = {(r["path_id"], r["pos"], r["node"]) for r in store.read().collect()}
@@ -42,17 +42,17 @@ def test_index_from_stream(spark, tmp_path):
 
 
 def test_windows(spark, tmp_path):
-    batch = events(spark, str(tmp_path))
-    q = sessions.node_counts(sessions.stream_events(spark, f"{tmp_path}/*"), late="100 days").writeStream.outputMode("complete").format("memory").queryName("counts").trigger(availableNow=True).start()
+    batch = events(spark, f"{tmp_path}/in")
+    q = sessions.node_counts(sessions.stream_events(spark, f"{tmp_path}/in/*"), late="100 days").writeStream.outputMode("complete").format("memory").queryName("counts").trigger(availableNow=True).start()
     q.awaitTermination()
     want = {(r["start"], r["node"], r["n"]) for r in sessions.node_counts(batch).collect()}
     assert {(r["start"], r["node"], r["n"]) for r in spark.table("counts").collect()} == want
 
 
 def test_unique(spark, tmp_path):
-    events(spark, str(tmp_path))
-    events_again = spark.read.parquet(f"{tmp_path}/a")
-    events_again.write.parquet(f"{tmp_path}/c")
-    q = sessions.unique_events(sessions.stream_events(spark, f"{tmp_path}/*", 10), "100 days").writeStream.format("memory").queryName("uniq").trigger(availableNow=True).start()
+    events(spark, f"{tmp_path}/in")
+    events_again = spark.read.parquet(f"{tmp_path}/in/a")
+    events_again.write.parquet(f"{tmp_path}/in/c")
+    q = sessions.unique_events(sessions.stream_events(spark, f"{tmp_path}/in/*", 10), "100 days").writeStream.format("memory").queryName("uniq").trigger(availableNow=True).start()
     q.awaitTermination()
     assert spark.table("uniq").count() == len(rows())
