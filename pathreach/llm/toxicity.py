@@ -94,7 +94,7 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
     def score(self, p: np.ndarray) -> float:
-        return float(-np.expm1(np.log1p(-np.minimum(p, 1 - 1e-12)).sum())) if len(p) else self.empty
+        return float(-np.expm1(np.log1p(-np.minimum(p, 1 - 1e-12)).sum())) if len(p) and self.weights else self.empty
 
 
 def train(docs: list[tuple[np.ndarray, np.ndarray, int]], y: np.ndarray, weight: np.ndarray, start: np.ndarray, rounds: int = 300, ridge: float = 0.3, rate: float = 0.1) -> tuple[np.ndarray, float]:
