@@ -157,7 +157,8 @@ def _candidates(second: bool):
                 for p in range(a, b - 1):
                     if not second and not todo[p - a]:
                         continue
-                    rest = np.arange(a, b) if not second else np.arange(p + 1, b)
+                    # a row that a pivot has taken waits for the second round if the link fails
+                    rest = a + np.flatnonzero(todo) if not second else np.arange(p + 1, b)
                     ok = (np.minimum(n[rest], n[p]) >= SIMILAR * np.maximum(n[rest], n[p])) & (rest != p)
                     if second:
                         ok &= (comp[rest] != comp[p]) & ((one[p] == two[p]) | (block[rest] != block[p]))
@@ -165,7 +166,7 @@ def _candidates(second: bool):
                     agree = (sk[rest] == sk[p]).sum(1)
                     found = rest[agree >= AGREE]
                     if not second:
-                        todo[rest[agree >= SKETCHES // 2] - a] = False
+                        todo[found - a] = False
                         todo[p - a] = False
                     out_a.append(np.full(len(found), ids[p]))
                     out_b.append(ids[found])
