@@ -7,10 +7,14 @@ Bands of BAND sketches make buckets; a pair that meets in a bucket and agrees in
 sketches is verified by a banded alignment of the shingle sequences: similarity is the
 longest common subsequence over the length of the union.
 
-Equal texts (up to case and white space) are one from the start. In a bucket, pivots
-are compared with their neighbours, not all pairs; what a verified link has joined is
-not compared again. Documents still apart after that are compared in a second round by
-blocks, so a link between unlike texts that the sketches find is not lost.
+Equal texts (up to case and white space) are one from the start. Beside its sketches a
+row carries how many of its shingles fall in each of BINS bins: the sum of the lesser
+counts bounds from above what two rows share, so pairs below it need no alignment and
+none of similarity 0.8 is lost. The first round verifies the best spanning forest of
+each bucket (in blocks), so its pairs grow with the rows and not with their square.
+What it joins is not compared again; rows still apart meet in a second round, by blocks,
+so a link between unlike texts that the sketches find is not lost. There the largest
+component of a bucket meets the rows outside it, but not itself.
 """
 
 from __future__ import annotations
@@ -35,8 +39,10 @@ SKETCHES = BAND * BANDS
 #: Sketches two documents must agree in to be verified. At similarity 0.8 about 0.64 of
 #: the 28 agree; fewer than 7 have a chance below 1e-4.
 AGREE = 7
-#: Rows of a block in the second round.
-BLOCK = 256
+#: Bins of the shingle counts; a row with a fuller bin than FULL has no bound.
+BINS, FULL = 512, 254
+#: Rows of a block: first round; second round, rows outside the largest component and in it.
+FOREST, BLOCK, WIDE = 64, 256, 4096
 
 
 def shingles(text: str, words: WordTable) -> np.ndarray:
@@ -80,6 +86,12 @@ def sketches(s: np.ndarray) -> np.ndarray:
     return (out >> np.uint64(32)).astype(np.uint32).view(np.int32)
 
 
+def bins(s: np.ndarray) -> bytes:
+    """Shingles in each bin, one byte a bin; all 255 if a bin holds more than FULL."""
+    counts = np.bincount((s >> np.uint64(55)).astype(np.int64), minlength=BINS)
+    return (counts if counts.max() <= FULL else np.full(BINS, 255)).astype(np.uint8).tobytes()
+
+
 def aligned(a: np.ndarray, b: np.ndarray, least: float = SIMILAR) -> float:
     """Longest common subsequence of two shingle sequences over the length of their
     union, found in the band that any pair of similarity `least` stays in; 0.0 if that
@@ -119,14 +131,15 @@ def _word_hash(word: str) -> int:
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     words = WordTable(_word_hash)
     for batch in batches:
-        digest, length, rows = [], [], []
+        digest, length, rows, held = [], [], [], []
         for t in batch.column(1).to_pylist():
             t = t or ""
             s = shingles(t, words)
             digest.append(hashlib.blake2b(" ".join(t.lower().split()).encode("utf-8", "replace"), digest_size=16).digest())
             length.append(len(s))
             rows.append(sketches(s) if len(s) else [])
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(digest, pa.binary()), pa.array(length, pa.int32()), pa.array(rows, pa.list_(pa.int32()))], names=["doc_id", "row", "digest", "n", "sketch"])
+            held.append(bins(s) if len(s) else b"")
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(digest, pa.binary()), pa.array(length, pa.int32()), pa.array(rows, pa.list_(pa.int32())), pa.array(held, pa.binary())], names=["doc_id", "row", "digest", "n", "sketch", "bins"])
 
 
 def _band_key() -> F.Column:
@@ -134,43 +147,72 @@ def _band_key() -> F.Column:
     return F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda b: F.xxhash64(b, *[F.get("sketch", b * BAND + i) for i in range(BAND)]))
 
 
-def _candidates(second: bool):
-    """Per run of a bucket: pairs to verify. First round: greedy pivots and their
-    neighbours. Second: pairs of different components."""
+class _Rows:
+    """The rows of some buckets, with the tests that a pair must pass before alignment."""
+
+    def __init__(self, part: pa.Table, least: float):
+        self.ids, self.n = part.column("id").to_numpy(), part.column("n").to_numpy().astype(np.int64)
+        self.sketch = part.column("sketch").combine_chunks().flatten().to_numpy().reshape(len(self.ids), SKETCHES)
+        self.bins = np.frombuffer(b"".join(part.column("bins").to_pylist()), np.uint8).reshape(len(self.ids), BINS)
+        self.unbounded, self.least = self.bins.max(1) > FULL, least
+
+    def alike(self, p: int, rest: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rows of `rest` that may link with row p, and the bound of their similarity."""
+        rest = rest[np.minimum(self.n[rest], self.n[p]) >= self.least * np.maximum(self.n[rest], self.n[p])]
+        rest = rest[(self.sketch[rest] == self.sketch[p]).sum(1) >= AGREE]
+        shared = np.minimum(self.bins[rest], self.bins[p]).sum(1, dtype=np.int64)
+        total = self.n[rest] + self.n[p]
+        score = np.where(self.unbounded[rest] | self.unbounded[p], 1.0, shared / np.maximum(total - shared, 1))
+        ok = score >= self.least - 1e-9
+        return rest[ok], score[ok]
+
+    def forest(self, a: int, b: int) -> Iterator[tuple[int, int]]:
+        """Edges of a spanning forest of rows a to b, those of highest bound first."""
+        best, parent, todo = np.full(b - a, -1.0), np.zeros(b - a, np.int64), np.ones(b - a, bool)
+        for _ in range(b - a):
+            left = np.flatnonzero(todo)
+            p = left[np.argmax(best[left])]
+            todo[p] = False
+            if best[p] >= 0:
+                yield int(parent[p]), int(a + p)
+            if len(left) > 1:
+                near, score = self.alike(a + p, a + left[left != p])
+                near -= a
+                up = score > best[near]
+                best[near[up]], parent[near[up]] = score[up], a + p
+
+
+def _candidates(second: bool, least: float):
+    """Per run of a bucket: pairs to verify. First round: a spanning forest. Second:
+    pairs of different components; two blocks meet, or a block meets itself."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys = ["key", "one", "two"]
         for part in _runs(batches, keys):
             part = part.combine_chunks()
-            ids, n = part.column("id").to_numpy(), part.column("n").to_numpy()
-            comp, block = part.column("comp").to_numpy(), part.column("block").to_numpy()
-            one, two = part.column("one").to_numpy(), part.column("two").to_numpy()
-            sk = part.column("sketch").combine_chunks().flatten().to_numpy().reshape(len(ids), SKETCHES)
+            rows = _Rows(part, least)
+            ids, comp, block, one = rows.ids, part.column("comp").to_numpy(), part.column("block").to_numpy(), part.column("one").to_numpy()
+            two = part.column("two").to_numpy()
             change = np.concatenate(([True], np.zeros(len(ids) - 1, bool)))
             for k in keys:
                 col = part.column(k).to_numpy()
                 change[1:] |= col[1:] != col[:-1]
             starts = np.append(np.flatnonzero(change), len(ids))
-            out_a, out_b = [], []
+            out_a, out_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
             for a, b in zip(starts[:-1], starts[1:], strict=True):
-                todo = np.ones(b - a, bool)
-                for p in range(a, b - 1):
-                    if not second and not todo[p - a]:
-                        continue
-                    # a row that a pivot has taken waits for the second round if the link fails
-                    rest = a + np.flatnonzero(todo) if not second else np.arange(p + 1, b)
-                    ok = (np.minimum(n[rest], n[p]) >= SIMILAR * np.maximum(n[rest], n[p])) & (rest != p)
-                    if second:
-                        ok &= (comp[rest] != comp[p]) & ((one[p] == two[p]) | (block[rest] != block[p]))
-                    rest = rest[ok]
-                    agree = (sk[rest] == sk[p]).sum(1)
-                    found = rest[agree >= AGREE]
-                    if not second:
-                        todo[found - a] = False
-                        todo[p - a] = False
+                if not second:
+                    for p, q in rows.forest(a, b):
+                        out_a.append(ids[p : p + 1])
+                        out_b.append(ids[q : q + 1])
+                    continue
+                # rows come block by block: those of the first meet those of the second
+                split = b if one[a] == two[a] else a + int(np.searchsorted(block[a:b], two[a]))
+                for p in range(a, split):
+                    rest = np.arange(p + 1 if split == b else split, b)
+                    found, _ = rows.alike(p, rest[comp[rest] != comp[p]])
                     out_a.append(np.full(len(found), ids[p]))
                     out_b.append(ids[found])
-            x, y = (np.concatenate(o) if o else np.zeros(0, np.int64) for o in (out_a, out_b))
+            x, y = np.concatenate(out_a), np.concatenate(out_b)
             pairs = np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)], 1).reshape(-1, 2), axis=0)
             yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
 
@@ -204,11 +246,11 @@ def near_duplicates(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     class. Of rows that repeat an id and a text one is kept. Extra columns are not read.
     """
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row", F.monotonically_increasing_id())
-    sketched = staged(slim.mapInArrow(_sketch, "doc_id long, row long, digest binary, n int, sketch array<int>"), "omh-sketch")
+    sketched = staged(slim.mapInArrow(_sketch, "doc_id long, row long, digest binary, n int, sketch array<int>, bins binary"), "omh-sketch")
     blank = hashlib.blake2b(b"", digest_size=16).digest()
     real = sketched.filter(F.col("doc_id").isNotNull() & (F.col("digest") != F.lit(blank)))
-    reps = staged(real.groupBy("digest").agg(F.min(F.struct("doc_id", "row")).alias("r"), F.first("n").alias("n"), F.first("sketch").alias("sketch")).select("digest", F.col("r.row").alias("id"), F.col("r.doc_id").alias("doc_id"), "n", "sketch"), "omh-reps")
-    usable = reps.filter("n > 0").select("id", "n", "sketch")
+    reps = staged(real.groupBy("digest").agg(F.min(F.struct("doc_id", "row")).alias("r"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("bins").alias("bins")).select("digest", F.col("r.row").alias("id"), F.col("r.doc_id").alias("doc_id"), "n", "sketch", "bins"), "omh-reps")
+    usable = reps.filter("n > 0").select("id", "n", "sketch", "bins")
     slots = usable.select("id", F.explode(_band_key()).alias("key"))
     sizes = slots.groupBy("key").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
     met = staged(slots.join(sizes, "key"), "omh-buckets")
@@ -223,22 +265,27 @@ def near_duplicates(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
 
     def pairs_of(rows: DataFrame, second: bool) -> DataFrame:
         keys = ["key", "one", "two"]
-        full = rows.join(usable, "id").select("key", "one", "two", "block", "id", "comp", "n", "sketch")
-        runs = full.repartition(*keys).sortWithinPartitions(*keys, F.desc("n"), "id")
-        return runs.mapInArrow(_candidates(second), "a long, b long").distinct()
+        full = rows.join(usable, "id").select("key", "one", "two", "block", "id", "comp", "n", "sketch", "bins")
+        runs = full.repartition(*keys).sortWithinPartitions(*keys, "block", F.desc("n"), "id")
+        return runs.mapInArrow(_candidates(second, least), "a long, b long").distinct()
 
-    # first round: blocks on their own; a block's first row is the pivot of most of it
-    block = F.when(F.col("size") > BLOCK, F.pmod(F.xxhash64("id"), F.ceil(F.col("size") / BLOCK))).otherwise(0).cast("int")
+    # first round: blocks on their own, dealt anew for each bucket
+    block = F.when(F.col("size") > FOREST, F.pmod(F.xxhash64("id", "key"), F.ceil(F.col("size") / FOREST))).otherwise(0).cast("int")
     once = met.select("key", block.alias("one"), block.alias("two"), block.alias("block"), "id", F.col("id").alias("comp"))
     first = staged(verified(staged(pairs_of(once, False), "omh-pairs")), "omh-links")
     parts = staged(weak_components(first, "a", "b"), "omh-parts")
 
-    # second round: buckets that still hold several components
-    now = met.join(parts, met["id"] == parts["node"], "left").select("key", "size", "id", F.coalesce("component", "id").alias("comp"))
-    mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo <> hi")
-    blocks = mixed.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
-    open_rows = now.drop("size").join(blocks, "key").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    spread = open_rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    # second round: buckets that still hold several components; blocks of the rows
+    # outside a bucket's largest component come first, then those of that component
+    now = met.join(parts, met["id"] == parts["node"], "left").select("key", "id", F.coalesce("component", "id").alias("comp"))
+    held = now.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("rows"))
+    mixed = held.groupBy("key").agg(F.max(F.struct("rows", "comp")).alias("top"), F.sum("rows").alias("size")).filter("size > top.rows")
+    sides = mixed.select("key", F.col("top.comp").alias("largest"), F.ceil((F.col("size") - F.col("top.rows")) / BLOCK).cast("int").alias("outer"), F.ceil(F.col("top.rows") / WIDE).cast("int").alias("inner"))
+    inside = F.col("comp") == F.col("largest")
+    dealt = F.when(inside, F.col("outer") + F.pmod(F.xxhash64("id"), F.col("inner"))).otherwise(F.pmod(F.xxhash64("id"), F.col("outer"))).cast("int")
+    open_rows = now.join(sides, "key").withColumn("block", dealt)
+    last = F.when(inside, F.col("outer") - 1).otherwise(F.col("outer") + F.col("inner") - 1)
+    spread = open_rows.withColumn("other", F.explode(F.sequence(F.lit(0), last)))
     spread = spread.select("key", F.least("block", "other").alias("one"), F.greatest("block", "other").alias("two"), "block", "id", "comp")
     second = staged(verified(staged(pairs_of(spread, True), "omh-pairs")), "omh-links")
 

@@ -80,6 +80,20 @@ def test_sketches_feel_order_and_edits():
     assert len(order_minhash.shingles("a b c d", words)) == 0
 
 
+def test_bins_bound_the_shared_shingles():
+    rng = np.random.default_rng(4)
+    words = WordTable(order_minhash._word_hash)
+    base = rng.integers(0, 40, 300).astype(str)
+    for cut in (0, 5, 40, 299):
+        other = base.copy()
+        other[:cut] = rng.integers(0, 40, cut).astype(str)
+        a, b = (order_minhash.shingles(" ".join(w), words) for w in (base, other))
+        x, y = (np.frombuffer(order_minhash.bins(s), np.uint8).astype(int) for s in (a, b))
+        shared = np.minimum(x, y).sum()
+        assert shared / (len(a) + len(b) - shared) >= order_minhash.aligned(a, b, 0.0) - 1e-12
+    assert set(order_minhash.bins(np.zeros(255, np.uint64))) == {255}
+
+
 def test_svm_separates():
     rng = np.random.default_rng(0)
     rows, y = [], np.array([0.0, 1.0] * 100)
