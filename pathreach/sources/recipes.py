@@ -29,12 +29,11 @@ class Recipe:
 _LINE = "l_linenumber AS o1, l_shipdate AS o2, l_partkey AS o3, l_suppkey AS o4 FROM {lineitem}"
 
 
-def _words(name: str, table: str, key: str, text: str, most: int = 0) -> Recipe:
-    limit = f" AND i < {most}" if most else ""
-    spark = f"SELECT path_id, w AS node, i AS o1 FROM (SELECT {key} AS path_id, posexplode(split(lower({text}), ' ')) AS (i, w) FROM {{{table}}}) WHERE w <> ''{limit}"
+def _words(name: str, table: str, key: str, text: str) -> Recipe:
+    spark = f"SELECT path_id, w AS node, i AS o1 FROM (SELECT {key} AS path_id, posexplode(split(lower({text}), ' ')) AS (i, w) FROM {{{table}}}) WHERE w <> ''"
     duck = (
         f"SELECT path_id, w AS node, i AS o1 FROM (SELECT {key} AS path_id, unnest(string_split(lower({text}), ' ')) AS w, "
-        f"generate_subscripts(string_split(lower({text}), ' '), 1) - 1 AS i FROM {{{table}}}) WHERE w <> ''{limit}"
+        f"generate_subscripts(string_split(lower({text}), ' '), 1) - 1 AS i FROM {{{table}}}) WHERE w <> ''"
     )
     return Recipe(name, (table,), spark, 1, duck)
 
@@ -82,7 +81,7 @@ _LINES_DUCK = "SELECT doc_id * 100000 + n - 1 AS path_id, line FROM (SELECT doc_
 
 
 def _doc_words() -> Recipe:
-    one = _words("doc_words", "lines", "path_id", "line", 64)
+    one = _words("doc_words", "lines", "path_id", "line")
     return Recipe("doc_words", ("documents",), one.sql.replace("{lines}", f"({_LINES})"), 1, one.duck.replace("{lines}", f"({_LINES_DUCK})"))
 
 

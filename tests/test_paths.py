@@ -221,3 +221,13 @@ def test_generator(spark):
 def test_pairs_without_cartesian(fig1):
     plan = index.build_links(fig1)._jdf.queryExecution().executedPlan().toString()
     assert "Cartesian" not in plan and "NestedLoop" not in plan
+
+
+def test_long_lines_keep_all_words(spark, tmp_path):
+    long = [f"w{i}" for i in range(150)]
+    text = "Short line\n" + " ".join(long) + "\n\n" + "  ".join(long[:70])
+    spark.createDataFrame([(7, text)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {}
+    for r in tables.collection(spark, str(tmp_path), "doc_words").orderBy("path_id", "pos").collect():
+        got.setdefault(r["path_id"], []).append(r["node"])
+    assert got == {700000: ["short", "line"], 700001: long, 700003: long[:70]}
