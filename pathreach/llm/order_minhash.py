@@ -1,11 +1,13 @@
 """Near-duplicate documents by Order MinHash.
 
-A document is the sequence of its word 5-shingles, each labelled with how many times it
-has occurred before. A sketch takes the ELL shingles of smallest hash and keeps them in
-text order, so two documents agree in it if they share these shingles and their order.
-Bands of BAND sketches make buckets; a pair that meets in a bucket and agrees in enough
-sketches is verified by a banded alignment of the shingle sequences: similarity is the
-longest common subsequence over the length of the union.
+A document is the sequence of its word 5-shingles. For sketches and bins each is labelled
+with how many times it has occurred before; alignment takes them without labels, since
+an edit in one of several like lines renumbers the later ones. A sketch takes the ELL
+shingles of smallest hash and keeps them in text order, so two documents agree in it if
+they share these shingles and their order. Bands of BAND sketches make buckets; a pair
+that meets in a bucket and agrees in enough sketches is verified by a banded alignment of
+the shingle sequences: similarity is the longest common subsequence over the length of
+the union.
 
 Equal texts (up to case and white space) are one from the start. Beside its sketches a
 row carries how many of its shingles fall in each of BINS bins: the sum of the lesser
@@ -45,17 +47,28 @@ BINS, FULL = 512, 254
 FOREST, BLOCK, WIDE = 64, 256, 4096
 
 
-def shingles(text: str, words: WordTable) -> np.ndarray:
-    """64-bit hashes of the 5-shingles, labelled by occurrence. Fewer than five words: none."""
+_MULT = np.uint64(0x9E3779B97F4A7C15)
+
+
+def plain_shingles(text: str, words: WordTable) -> np.ndarray:
+    """64-bit hashes of the 5-shingles. Fewer than five words: none."""
     h = words.numbers(text.lower().split())
     n = len(h) - SHINGLE + 1
     if n < 1:
         return np.zeros(0, np.uint64)
-    mult = np.uint64(0x9E3779B97F4A7C15)
     s = np.zeros(n, np.uint64)
     for i in range(SHINGLE):
-        s = (s ^ h[i : i + n]) * mult
+        s = (s ^ h[i : i + n]) * _MULT
         s ^= s >> np.uint64(31)
+    return s
+
+
+def shingles(text: str, words: WordTable) -> np.ndarray:
+    """The plain shingles, labelled by occurrence."""
+    s = plain_shingles(text, words)
+    n = len(s)
+    if not n:
+        return s
     order = np.argsort(s, kind="stable")
     same = np.concatenate(([False], s[order][1:] == s[order][:-1]))
     if same.any():
@@ -63,7 +76,7 @@ def shingles(text: str, words: WordTable) -> np.ndarray:
         times = np.arange(n) - np.maximum.accumulate(starts)
         label = np.empty(n, np.uint64)
         label[order] = times.astype(np.uint64)
-        s = (s + label * np.uint64(0xD6E8FEB86659FD93)) * mult
+        s = (s + label * np.uint64(0xD6E8FEB86659FD93)) * _MULT
         s ^= s >> np.uint64(32)
     return s
 
@@ -92,6 +105,13 @@ def bins(s: np.ndarray) -> bytes:
     return (counts if counts.max() <= FULL else np.full(BINS, 255)).astype(np.uint8).tobytes()
 
 
+def shared(a: np.ndarray, b: np.ndarray) -> int:
+    """Size of the multisets' intersection: no common subsequence is longer."""
+    (x, n), (y, m) = (np.unique(s, return_counts=True) for s in (a, b))
+    _, i, j = np.intersect1d(x, y, assume_unique=True, return_indices=True)
+    return int(np.minimum(n[i], m[j]).sum())
+
+
 def aligned(a: np.ndarray, b: np.ndarray, least: float = SIMILAR) -> float:
     """Longest common subsequence of two shingle sequences over the length of their
     union, found in the band that any pair of similarity `least` stays in; 0.0 if that
@@ -104,7 +124,7 @@ def aligned(a: np.ndarray, b: np.ndarray, least: float = SIMILAR) -> float:
     if not n or not m:
         return 0.0
     need = least / (1 + least) * (n + m)
-    if min(n, m) < need or len(np.intersect1d(a, b)) < need:
+    if min(n, m) < need or shared(a, b) < need:
         return 0.0
     band = int(n + m - 2 * need) + 1
     places: dict[int, int] = {}
@@ -228,8 +248,8 @@ def _verify(least: float):
             good = []
             for i in range(len(a)):
                 if last[0] != a[i]:
-                    last = (a[i], shingles(ta[i] or "", words))
-                good.append(aligned(last[1], shingles(tb[i] or "", words), least) >= least)
+                    last = (a[i], plain_shingles(ta[i] or "", words))
+                good.append(aligned(last[1], plain_shingles(tb[i] or "", words), least) >= least)
             keep = pa.array(good, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep)], names=["a", "b"])
 

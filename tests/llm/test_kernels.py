@@ -70,6 +70,24 @@ def test_banded_alignment():
             assert abs(got - want) < 1e-12
 
 
+def test_banded_alignment_of_repeated_shingles():
+    rng = random.Random(12)
+    for _ in range(200):
+        a = [rng.randrange(6) for _ in range(rng.randint(1, 60))]
+        b = list(a)
+        for _ in range(rng.randint(0, 8)):
+            k = rng.randrange(len(b) + 1)
+            b[k : k + rng.randint(0, 1)] = [rng.randrange(8)] * rng.randint(0, 1)
+        if not b:
+            continue
+        n = lcs(a, b)
+        want = n / (len(a) + len(b) - n)
+        got = order_minhash.aligned(np.array(a, np.uint64), np.array(b, np.uint64))
+        assert (got >= 0.8) == (want >= 0.8)
+        if want >= 0.8:
+            assert abs(got - want) < 1e-12
+
+
 def test_sketches_feel_order_and_edits():
     words = WordTable(order_minhash._word_hash)
     base = [f"w{i}" for i in range(400)]

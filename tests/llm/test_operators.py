@@ -118,6 +118,15 @@ def test_large_group_of_near_copies(spark):
     assert got.filter("doc_id >= 1000 AND kept").count() == 50
 
 
+def test_edit_in_the_first_of_repeated_lines(spark):
+    line = [f"r{i}" for i in range(12)]
+    head = [f"w{i}" for i in range(200)]
+    edited = [*line[:6], "changed", *line[7:]]
+    rows = [(1, " ".join(head + line * 30)), (2, " ".join(head + edited + line * 29)), (3, " ".join(f"z{i}" for i in range(300)))]
+    got = {r["doc_id"]: (r["class_id"], r["kept"]) for r in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: (1, True), 2: (1, False), 3: (3, True)}
+
+
 def test_vectors(spark):
     rng = random.Random(6)
     vec = lambda: [rng.gauss(0, 1) for _ in range(16)]
