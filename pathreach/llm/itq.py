@@ -7,7 +7,10 @@ candidates and are compared with the original vectors in double precision.
 
 Substrings have about log2(rows of the largest label) bits, and there are as many
 tables as it takes to find a pair at the threshold with probability RECALL, taken
-that signs flip independently, each with the chance angle / pi.
+that signs flip independently, each with the chance angle / pi. Codes are taken about
+the mean, where vectors that share a direction lie closer and a pair's angle is wider:
+the angle is that of the centred vectors, averaged over the sample. Where that takes more
+than MOST_TABLES, substrings get shorter; without bits all rows of a label are compared.
 
 Identical vectors are compared once. Buckets are cut into blocks, and blocks are
 compared in pairs, so no task holds a whole bucket; from a block leave one sum of
@@ -31,6 +34,7 @@ from .common import staged, table
 #: Rows that the rotations are learned on (about): the documented bound of the sample.
 SAMPLE = 20_000
 RECALL = 0.9995
+MOST_TABLES = 128
 ROUNDS = 30
 
 
@@ -46,7 +50,7 @@ class Codes:
         """Mean and projection; dimensions that the sample lacks get random rotations."""
         if dim not in self.models:
             rng = np.random.default_rng(dim)
-            need = -(-self.bits * self.tables // dim)
+            need = max(1, -(-self.bits * self.tables // dim))
             blocks = [np.linalg.qr(rng.standard_normal((dim, dim)))[0] for _ in range(need)]
             self.models[dim] = (np.zeros(dim), np.concatenate(blocks, 1))
         return self.models[dim]
@@ -65,6 +69,32 @@ def tables_needed(bits: int, threshold: float, recall: float = RECALL) -> int:
     return max(1, math.ceil(math.log(1 - recall) / math.log(1 - same)))
 
 
+def flips(norms: np.ndarray, threshold: float) -> np.ndarray:
+    """Chance that a bit parts two unit vectors at the threshold, by their distance from
+    the mean."""
+    half = math.sqrt((1 - threshold) / 2)
+    return 2 / math.pi * np.arcsin(np.minimum(1.0, half / np.maximum(norms, 1e-9)))
+
+
+def layout(bits: int, groups: list[np.ndarray], threshold: float, recall: float = RECALL) -> tuple[int, int]:
+    """(bits, tables) that reach the recall on average over each group's norms."""
+    parts = [flips(norms, threshold) for norms in groups]
+    for b in range(bits, 0, -1):
+        same, need = [(1 - p) ** b for p in parts], 0
+        for one in same:
+            low, high = 1, MOST_TABLES + 1
+            while low < high:
+                mid = (low + high) // 2
+                if ((1 - one) ** mid).mean() <= 1 - recall:
+                    high = mid
+                else:
+                    low = mid + 1
+            need = max(need, low)
+        if need <= MOST_TABLES:
+            return b, need
+    return 0, 1
+
+
 def learn_rotation(unit: np.ndarray, rotations: int, rounds: int = ROUNDS, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Principal components of unit vectors, then `rotations` rotations found by turns:
     codes from the rotation, the rotation from the codes (orthogonal Procrustes)."""
@@ -88,19 +118,22 @@ def fit(vectors: DataFrame, threshold: float, sample: int = SAMPLE) -> Codes:
     largest = vectors.groupBy("label").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n"), F.sum("n")).first()
     most, rows = int(largest[0] or 1), int(largest[1] or 1)
     bits = min(30, max(8, math.ceil(math.log2(most + 1))))
-    codes = Codes(bits, tables_needed(bits, threshold))
     ppm = int(min(1.0, sample / rows) * 1_000_000) + 1
     got = vectors.filter(F.pmod(F.xxhash64("id", F.lit(3)), F.lit(1_000_000)) < ppm).select("id", "v").toArrow().sort_by("id")
     lists = got.column("v").combine_chunks()
     sizes = np.diff(lists.offsets.to_numpy()) if len(lists) else np.zeros(0, int)
     flat = lists.flatten().to_numpy(zero_copy_only=False).astype(float) if len(lists) else np.zeros(0)
     starts = np.concatenate(([0], np.cumsum(sizes)))[:-1].astype(int) if len(sizes) else np.zeros(0, int)
+    units = {}
     for dim in np.unique(sizes):
         pick = np.flatnonzero(sizes == dim)
         if len(pick) >= 4 * dim:
             x = flat[starts[pick][:, None] + np.arange(dim)]
-            unit = x / np.linalg.norm(x, axis=1, keepdims=True)
-            codes.models[int(dim)] = learn_rotation(unit, -(-bits * codes.tables // int(dim)))
+            units[int(dim)] = x / np.linalg.norm(x, axis=1, keepdims=True)
+    # other dimensions are not centred: their vectors have norm 1
+    codes = Codes(*layout(bits, [np.ones(1), *(np.linalg.norm(u - u.mean(0), axis=1) for u in units.values())], threshold))
+    for dim, unit in units.items():
+        codes.models[dim] = learn_rotation(unit, max(1, -(-codes.bits * codes.tables // dim)))
     return codes
 
 

@@ -149,6 +149,26 @@ def test_vectors(spark):
     assert all(got[i]["n_links"] == 0 and got[i]["kept"] for i in (700, 703, 704, 705, 706, 707, 708))
 
 
+@pytest.mark.parametrize("shared", [0.0, 0.84, 0.95])
+def test_planted_links_of_vectors_that_share_a_direction(spark, shared):
+    import numpy as np
+
+    rng = np.random.default_rng(9)
+    turn = lambda x: x / np.linalg.norm(x, axis=-1, keepdims=True)
+    x = turn(rng.standard_normal((1600, 64)))
+    x = turn(x * np.sqrt(1 - shared**2) + shared * np.eye(64)[0])
+    side = rng.standard_normal((400, 64))
+    side = turn(side - (side * x[:400]).sum(1, keepdims=True) * x[:400])
+    cos = rng.uniform(0.98, 0.985, (400, 1))
+    x = np.concatenate((x, cos * x[:400] + np.sqrt(1 - cos**2) * side)).astype(np.float32)
+    unit = turn(x.astype(float))
+    want = ((unit @ unit.T) >= 0.98).sum(1) - 1
+    df = spark.createDataFrame([(i, v.tolist(), 1) for i, v in enumerate(x)], "vec_id long, embedding array<float>, label int")
+    got = {r["vec_id"]: r["n_links"] for r in itq.near_duplicates(df).collect()}
+    assert want.sum() >= 780 and all(got[i] <= n for i, n in enumerate(want))
+    assert sum(got.values()) >= 0.995 * want.sum(), (sum(got.values()), want.sum())
+
+
 def test_top_k(spark):
     rng = random.Random(7)
     rows = [(i, [rng.choice([-1.5, 0.25, 0.5, 1.0]) for _ in range(8)]) for i in range(230)] + [(300, None), (350, [None] * 8), (400, [float("inf")] * 8), (None, [1.0] * 8), (450, [1.0, 2.0])]
