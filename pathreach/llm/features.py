@@ -73,11 +73,20 @@ def ngram_bins(words: list[str], table: WordTable) -> np.ndarray:
     return np.unique(np.concatenate(bins))
 
 
+def _known(labels: DataFrame, label: str) -> DataFrame:
+    return labels.filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & (fold(F.col("doc_id"), FOLDS) != 0)).select("doc_id", F.col(label).cast("int").alias("label"))
+
+
+def training_rows(docs: DataFrame, labels: DataFrame, label: str) -> DataFrame:
+    """(doc_id, text, label): all labelled documents whose fold is not 0."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(_known(labels, label), "doc_id")
+
+
 def training_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int) -> DataFrame:
     """(doc_id, text, label, weight): about `per_class` labelled training documents of
     each class, drawn by hash. `weight` makes up for the draw, so that the weighted
     sample has the classes' true shares. Only rows whose fold is not 0 are seen."""
-    known = labels.filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & (fold(F.col("doc_id"), FOLDS) != 0)).select("doc_id", F.col(label).cast("int").alias("label"))
+    known = _known(labels, label)
     counts = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count(F.lit(1)).alias("n")).collect()}
     share = {c: min(1.0, per_class / n) for c, n in counts.items()}
     ppm = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1_000_000))

@@ -4,7 +4,9 @@ Indicators of word and word-shape unigrams and bigrams are scaled by the log rat
 their smoothed counts in the two classes; a linear model with hinge loss is fitted to
 the scaled, length-normalised indicators by dual coordinate descent. A logistic
 curve, fitted on a part of the sample that the machine has not seen, turns margins
-into scores. The model has a fixed size (2**20 bins).
+into scores. The ratios come from all labelled training documents but that part, the
+machine from a bounded sample; bins that the sample lacks get its mean weight
+(by squared ratio). The model has a fixed size (2**20 bins).
 """
 
 from __future__ import annotations
@@ -18,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import fold, table
-from .features import DIM, FOLDS, WordTable, ngram_bins, training_sample, word_and_shape
+from .features import DIM, FOLDS, WordTable, ngram_bins, training_rows, training_sample, word_and_shape
 
 #: Training documents of each class: the documented bound of the labelled sample.
 PER_CLASS = 3000
@@ -39,11 +41,17 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(self.slope * margin + self.shift, -30, 30))))
 
 
-def log_ratios(rows: list[np.ndarray], y: np.ndarray, alpha: float = 1.0) -> np.ndarray:
-    """Per bin the log of its share in class 1 over its share in class 0."""
-    counts = [np.full(DIM, alpha), np.full(DIM, alpha)]
+def class_counts(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
+    """(2, DIM): rows of each class that hold a bin."""
+    counts = np.zeros((2, DIM))
     for bins, c in zip(rows, y, strict=True):
         counts[int(c)][bins] += 1
+    return counts
+
+
+def log_ratios(counts: np.ndarray, alpha: float = 1.0) -> np.ndarray:
+    """Per bin the log of its share in class 1 over its share in class 0."""
+    counts = counts + alpha
     seen = counts[0] + counts[1] - 2 * alpha
     ratio = np.log(counts[1] / counts[1].sum()) - np.log(counts[0] / counts[0].sum())
     return np.where(seen >= 2, ratio, 0.0).astype(np.float32)
@@ -88,8 +96,9 @@ def logistic_curve(margins: np.ndarray, y: np.ndarray, weight: np.ndarray) -> tu
     return max(a, 1e-3), b
 
 
-def train(rows: list[np.ndarray], y: np.ndarray, weight: np.ndarray) -> Model:
-    """Without documents of both classes the score is the share of class 1 (0.5 for none)."""
+def train(rows: list[np.ndarray], y: np.ndarray, weight: np.ndarray, counts: np.ndarray | None = None) -> Model:
+    """`counts` are those of all training rows, `rows` among them (none: of `rows` only).
+    Without documents of both classes the score is the share of class 1 (0.5 for none)."""
     if len(set(y.tolist())) < 2:
         share = 0.5 if not len(y) else float(np.clip(y.mean(), 0.01, 0.99))
         return Model(np.zeros(DIM, np.float32), 0.0, 1.0, float(np.log(share / (1 - share))))
@@ -97,10 +106,15 @@ def train(rows: list[np.ndarray], y: np.ndarray, weight: np.ndarray) -> Model:
 
     def fit(pick: np.ndarray) -> Model:
         some = [rows[i] for i in pick]
-        ratio = log_ratios(some, y[pick])
+        inside = class_counts(some, y[pick])
+        rest = np.flatnonzero(held)
+        ratio = log_ratios(inside if counts is None else counts - class_counts([rows[i] for i in rest], y[rest]))
         values = [ratio[b] / np.sqrt(max(1, len(b))) for b in some]
         share = np.array([(y[pick] == c).mean() for c in (0, 1)])
         w, bias = dual_coordinate_descent(some, values, y[pick], 0.5 / share[y[pick].astype(int)])
+        seen = inside.sum(0) > 0
+        size = float(ratio[seen] @ ratio[seen])
+        w = np.where(seen, w, max(0.0, float(w[seen] @ ratio[seen] ** 2) / size) if size else 0.0)
         return Model((w * ratio).astype(np.float32), bias, 1.0, 0.0)
 
     def margins(m: Model, pick) -> np.ndarray:
@@ -120,12 +134,34 @@ def _bins(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), rows, batch.column(2), batch.column(3)], names=["doc_id", "bins", "label", "weight"])
 
 
+def _class_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(bin, documents of class 0, of class 1): one row for each bin of a task."""
+    words = WordTable(word_and_shape)
+    seen = np.zeros((2, DIM), np.int64)
+    for batch in batches:
+        for t, c in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+            seen[c][ngram_bins((t or "").split(), words)] += 1
+    bins = np.flatnonzero(seen.sum(0))
+    yield pa.RecordBatch.from_arrays([pa.array(bins), pa.array(seen[0][bins]), pa.array(seen[1][bins])], names=["bin", "n0", "n1"])
+
+
+def all_counts(docs: DataFrame, labels: DataFrame, label: str) -> np.ndarray:
+    """Counts of all labelled training rows: DIM rows at most reach the driver."""
+    per = training_rows(docs, labels, label).mapInArrow(_class_counts, "bin long, n0 long, n1 long")
+    got = per.groupBy("bin").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1")).toArrow()
+    counts = np.zeros((2, DIM))
+    bins = got.column("bin").to_numpy()
+    counts[0][bins], counts[1][bins] = got.column("n0").to_numpy(), got.column("n1").to_numpy()
+    return counts
+
+
 def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", per_class: int = PER_CLASS) -> Model:
-    """Train on a sample of labelled rows that is bounded by `per_class` (about)."""
+    """Ratios from all labelled training rows; the machine is trained on a sample of them
+    that is bounded by `per_class` (about)."""
     sample = training_sample(docs, labels, label, per_class).select(F.col("doc_id").cast("long"), "text", "label", "weight")
     got = sample.mapInArrow(_bins, "doc_id long, bins array<int>, label int, weight double").toArrow().sort_by([("doc_id", "ascending"), ("label", "ascending")])
     rows = [np.asarray(r, np.int32) for r in got.column("bins").to_pylist()]
-    return train(rows, got.column("label").to_numpy().astype(float), got.column("weight").to_numpy())
+    return train(rows, got.column("label").to_numpy().astype(float), got.column("weight").to_numpy(), all_counts(docs, labels, label))
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:

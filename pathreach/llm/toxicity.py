@@ -6,7 +6,9 @@ document labels trains the weights, which then point at the sentences at fault.
 
 A word's features are its letters and their prefixes, so a stem is learned from all
 words that it begins. Features are chosen by how surely they tell the classes apart,
-counted over the sample by Spark; the model has a fixed size.
+counted over all labelled training documents by Spark; weights are fitted on a bounded
+sample. A feature that fewer than RARE of its documents of class 1 hold gets the mean
+weight for its log odds ratio. The model has a fixed size.
 """
 
 from __future__ import annotations
@@ -22,12 +24,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import fold, staged, table
-from .features import BITS, FOLDS, MEMORY, training_sample
+from .features import BITS, FOLDS, MEMORY, _known, training_rows, training_sample
 
 #: Training documents of each class: the documented bound of the labelled sample.
 PER_CLASS = 4000
 #: Features of the model, and the least z score of a log odds ratio to be one.
 FEATURES, LEAST_Z = 4096, 3.0
+RARE = 3
 THRESHOLD = 0.5
 #: A sentence ends at a stop, a line end, or after so many words.
 LONGEST = 64
@@ -128,6 +131,18 @@ def train(docs: list[tuple[np.ndarray, np.ndarray, int]], y: np.ndarray, weight:
     return w, b
 
 
+def fill_rare(w: np.ndarray, lift: np.ndarray, docs: list[tuple[np.ndarray, np.ndarray, int]], y: np.ndarray) -> np.ndarray:
+    """Weights where features that the sample hardly holds follow their log odds ratio,
+    by the scale of the others (the sample alone would draw them to 0)."""
+    held = np.zeros(len(w), np.int64)
+    for (_, features, _), c in zip(docs, y, strict=True):
+        if c == 1:
+            held[np.unique(features)] += 1
+    known = held >= RARE
+    scale = max(0.0, float(w[known] @ lift[known]) / float(lift[known] @ lift[known])) if known.any() else 1.0
+    return np.where(known, w, scale * lift)
+
+
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(bin, documents of class 0, of class 1): one row for each bin of a task."""
     words = SentenceWords(lambda bins: bins)
@@ -149,7 +164,9 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", per_class: int
     if len(size) < 2:
         share = float(1 in size)
         return Model({}, 30.0 if share else -30.0, share)
-    counts = sample.select("doc_id", "text", "label").mapInArrow(_counts, "bin long, n0 long, n1 long").groupBy("bin").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
+    every = training_rows(docs, labels, label)
+    size = {r["label"]: r["n"] for r in _known(labels, label).groupBy("label").agg(F.count(F.lit(1)).alias("n")).collect()}
+    counts = every.mapInArrow(_counts, "bin long, n0 long, n1 long").groupBy("bin").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
     a, b = F.col("n1") + 0.5, F.col("n0") + 0.5
     lift = F.log(a / (size[1] + 1.0)) - F.log(b / (size[0] + 1.0))
     z = lift / F.sqrt(1 / a + 1 / b)
@@ -174,6 +191,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", per_class: int
     rows = [(np.array(at, np.int64), np.array(f, np.int64), n) for at, f, n in zip(got.column("at").to_pylist(), got.column("features").to_pylist(), got.column("n").to_pylist(), strict=True)]
     start = np.array([min(1.0, 0.3 * r["lift"]) for r in chosen])
     w, bias = train(rows, got.column("label").to_numpy().astype(float), got.column("weight").to_numpy(), start)
+    w = fill_rare(w, np.array([r["lift"] for r in chosen]), rows, got.column("label").to_numpy())
     return Model({b: float(w[i]) for b, i in number.items()}, float(bias), 0.0)
 
 

@@ -192,6 +192,26 @@ def test_classifiers(spark, docs, labels):
         assert score(docs.filter("false"), fit(docs, labels)).count() == 0
 
 
+def test_classifiers_count_all_labelled_rows(spark):
+    """A telling word that the bounded sample hardly holds, but many labelled rows do."""
+    rng = random.Random(14)
+    plain = lambda n: " ".join(rng.choice("river table green walk paper stone light under music house".split()) for _ in range(n))
+    rows, marks = [], []
+    for i in range(6000):
+        bad = i % 2
+        sign = "zorblaxian" if i % 100 == 1 else "grumpfels"
+        rows.append((i, f"{plain(12)} {sign if bad else plain(1)} {plain(12)}."))
+        marks.append((i, 1 - bad, bad))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame(marks, "doc_id long, quality int, toxic int")
+    new = spark.createDataFrame([(1, f"{plain(12)} zorblaxian {plain(12)}."), (2, plain(25) + "."), (3, f"{plain(12)} grumpfels {plain(12)}.")], "doc_id long, text string")
+    tox = {r["doc_id"]: r["score"] for r in toxicity.score(new, toxicity.fit(docs, labels, per_class=60)).collect()}
+    qual = {r["doc_id"]: r["score"] for r in nbsvm.score(new, nbsvm.fit(docs, labels, per_class=60)).collect()}
+    assert tox[1] >= 0.5 > tox[2] and tox[3] >= 0.5, (tox, qual)
+    odds = {i: p / (1 - p) for i, p in qual.items()}
+    assert odds[1] < 0.5 * odds[2] and qual[3] < 0.5 < qual[2], (tox, qual)
+
+
 def test_toxic_sentences_are_located(spark):
     m = toxicity.Model({b: 12.0 for b in toxicity.word_bins("awful")[:1]}, -8.0, 0.0)
     df = spark.createDataFrame([(1, "A fine day. You awful thing! All good."), (2, "Nothing here."), (3, None)], "doc_id long, text string")
