@@ -11,6 +11,17 @@ from ..components import discard, fresh_path, shared_dir, staged  # noqa: F401
 WORD = r"[^\x20\x09-\x0D]+"
 
 
+#: Bytes of an Arrow batch that goes to a Python worker: what a task holds does not follow
+#: the number of rows.
+BATCH_BYTES = 6 << 20
+
+
+def bounded(df: DataFrame) -> DataFrame:
+    """`df`, whose session now cuts Arrow batches by bytes (a row is never cut)."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    return df
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..components import weak_components
-from .common import staged, table
+from .common import bounded, staged, table
 from .features import WordTable
 from .itq import _runs
 
@@ -257,7 +257,7 @@ def _verify(least: float):
 
 
 def near_duplicates(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
-    """(doc_id, text) -> (doc_id, class_id, kept), one row per document.
+    """(doc_id, text) -> (doc_id, row, class_id, kept), one row per document.
 
     class_id is the smallest id of the documents joined by equal texts (up to case and
     white space) and by links of similarity `least` or more; kept marks one document
@@ -265,8 +265,13 @@ def near_duplicates(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     empty and blank texts link with nothing. Rows without id are kept, without a
     class. Of rows that repeat an id and a text one is kept. Extra columns are not read.
     """
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row", F.monotonically_increasing_id())
-    sketched = staged(slim.mapInArrow(_sketch, "doc_id long, row long, digest binary, n int, sketch array<int>, bins binary"), "omh-sketch")
+    numbered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.monotonically_increasing_id().alias("row"))
+    return _classes(staged(numbered, "omh-rows"), least)
+
+
+def _classes(slim: DataFrame, least: float) -> DataFrame:
+    """slim: (doc_id, text, row), read from a written table, so that numbers stay put."""
+    sketched = staged(bounded(slim).mapInArrow(_sketch, "doc_id long, row long, digest binary, n int, sketch array<int>, bins binary"), "omh-sketch")
     blank = hashlib.blake2b(b"", digest_size=16).digest()
     real = sketched.filter(F.col("doc_id").isNotNull() & (F.col("digest") != F.lit(blank)))
     reps = staged(real.groupBy("digest").agg(F.min(F.struct("doc_id", "row")).alias("r"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("bins").alias("bins")).select("digest", F.col("r.row").alias("id"), F.col("r.doc_id").alias("doc_id"), "n", "sketch", "bins"), "omh-reps")
@@ -325,7 +330,8 @@ def op7_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
-    """The documents that stay: all columns, one row of each class."""
-    tagged = docs.withColumn("_row", F.monotonically_increasing_id())
-    keep = near_duplicates(docs, least).filter("kept").select(F.col("row").alias("_keep"))
-    return tagged.join(keep, tagged["_row"] == keep["_keep"], "left_semi").select(*docs.columns)
+    """The documents that stay: all columns (whatever their names), one row of each class."""
+    tagged = staged(docs.select(F.struct("*").alias("d"), F.monotonically_increasing_id().alias("row")), "omh-rows")
+    slim = tagged.select(F.col("d.doc_id").cast("long").alias("doc_id"), F.col("d.text").alias("text"), "row")
+    keep = _classes(slim, least).filter("kept").select("row")
+    return tagged.join(keep, "row", "left_semi").select("d.*")
