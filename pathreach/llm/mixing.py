@@ -83,7 +83,7 @@ def mix(
 
     `copies` whole copies of a document are taken, `taken = copies * size`. No
     document gets more than ceil(max_repeat) copies. Draws depend on doc_id, size
-    and seed only, so reruns agree. With `importance` (a positive number per
+    and seed; equal ones are told apart by the row's place in the input, so reruns agree. With `importance` (a positive number per
     document) expected copies are proportional to it; what the cap cuts off is not
     shared again.
 
@@ -125,17 +125,26 @@ def _mix(slim: DataFrame, weights: Sequence[float], total_share: float, max_repe
         rows.withColumn("rank", F.when(live, odds / (1 + odds)))
         .withColumn("b1", F.least(F.floor(F.col("rank") * BINS), F.lit(BINS - 1)))
         .withColumn("b2", F.floor(F.col("rank") * BINS * BINS) % BINS)
+        .withColumn("b3", F.pmod(F.xxhash64(F.lit(seed + 1), "row"), F.lit(BINS)))
     )
     first = _crossing(rows.filter(live), "b1", "need")
     rows = _with_sources(rows, first, small)
     second = _crossing(rows.filter(live & (F.col("b1") == F.col("b1_x"))), "b2", "b1_need")
     rows = _with_sources(rows, second, small)
 
-    at_edge = F.coalesce((F.col("b1") == F.col("b1_x")) & (F.col("b2") == F.col("b2_x")), F.lit(False))
-    inside = live & (F.col("b1_x").isNull() | (F.col("b1") < F.col("b1_x")) | ((F.col("b1") == F.col("b1_x")) & (F.col("b2_x").isNull() | (F.col("b2") < F.col("b2_x")))))
-    order = Window.partitionBy("source").orderBy("rank", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    third = _crossing(rows.filter(live & (F.col("b1") == F.col("b1_x")) & (F.col("b2") == F.col("b2_x"))), "b3", "b2_need")
+    rows = _with_sources(rows, third, small)
+
+    levels = ("b1", "b2", "b3")
+    at_edge, inside = F.lit(True), F.lit(True)
+    for b in reversed(levels):  # before the line at some level: all levels above are at it
+        here = F.col(b) == F.col(f"{b}_x")
+        at_edge = here & at_edge
+        inside = F.col(f"{b}_x").isNull() | (F.col(b) < F.col(f"{b}_x")) | (here & (F.lit(False) if b == "b3" else inside))
+    at_edge, inside = F.coalesce(live & at_edge, F.lit(False)), live & inside
+    order = Window.partitionBy("source").orderBy("rank", "doc_id", "size", "row").rowsBetween(Window.unboundedPreceding, 0)
     cum = F.sum("size").over(order)
-    edge = rows.filter(at_edge).withColumn("cum", cum).withColumn("extra", (F.col("cum") <= F.col("b2_need")).cast("long")).drop("cum")
+    edge = rows.filter(at_edge).withColumn("cum", cum).withColumn("extra", (F.col("cum") <= F.col("b3_need")).cast("long")).drop("cum")
     rest = rows.filter(~at_edge).withColumn("extra", F.coalesce(inside, F.lit(False)).cast("long"))
     keep = ["row", "doc_id", "source", "size", "source_size", "target", "need", "whole", "rank", "extra"]
     chosen = staged(rest.unionByName(edge).select(*keep), "mix-chosen")
@@ -152,13 +161,14 @@ def _mix(slim: DataFrame, weights: Sequence[float], total_share: float, max_repe
 def mixed(docs: DataFrame, *, weights: Sequence[float] = (5, 2, 1), total_share: float = 1.0, max_repeat: float = 3.0, seed: int = 17) -> DataFrame:
     """The mix itself: every row of `docs`, all columns, as many times as it is taken.
 
-    Rows without words are not taken. The other cases are as in `mix`.
+    Rows without words are not taken. The other cases are as in `mix`; columns may have
+    any names.
     """
-    numbered = docs.withColumn("_row", F.monotonically_increasing_id())
-    slim = staged(numbered.select("doc_id", "source", words(F.col("text")).alias("size"), F.lit(1.0).alias("imp"), F.col("_row").alias("row")), "mix")
-    took = _mix(slim, weights, total_share, max_repeat, seed).filter("taken > 0").select(F.col("row").alias("_took"), F.col("copies").alias("_copies"))
-    out = numbered.join(took, numbered["_row"] == took["_took"])
-    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
+    numbered = staged(docs.select(F.struct("*").alias("d"), F.monotonically_increasing_id().alias("row")), "mix-rows")
+    slim = staged(numbered.select(F.col("d.doc_id").alias("doc_id"), F.col("d.source").alias("source"), words(F.col("d.text")).alias("size"), F.lit(1.0).alias("imp"), "row"), "mix")
+    took = _mix(slim, weights, total_share, max_repeat, seed).filter("taken > 0").select("row", "copies")
+    out = numbered.join(took, "row").select("d", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
+    return out.select("d.*")
 
 
 def op1_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
