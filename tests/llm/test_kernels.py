@@ -179,7 +179,7 @@ def test_itq_codes_are_balanced_and_tables_enough():
 
 def test_topk_block_selection():
     rng = np.random.default_rng(4)
-    ids, scores = np.tile(rng.permutation(500), (7, 1)), rng.integers(0, 20, (7, 500)).astype(float)
+    ids, scores = np.tile(rng.permutation(500), (7, 1)), rng.integers(-20, 20, (7, 500))
     got_ids, got = topk._best(ids, scores, 5)
     for r in range(7):
         want = sorted(zip(-scores[r], ids[r], strict=True))[:5]
