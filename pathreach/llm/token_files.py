@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import fresh_path, table
+from .common import bounded, fresh_path, table
 from .tokens import PieceEncoder, text_slices
 
 END_ID = 2
@@ -59,12 +59,14 @@ def write_tokens(
     """Encode (doc_id, text) and write token files to `path` in ascending order of id.
 
     Null text counts as empty: its list holds the end id only. Null ids come last.
-    Rows that repeat an id stay, ordered by text. Extra columns are not read. An
-    empty table writes files without rows.
+    Rows that repeat an id stay, ordered by a hash of their text; the ranges may part
+    them, and equal rows too, so no id is bound to one task. Extra columns are not read.
+    An empty table writes files without rows. A task holds about BATCH_BYTES of text
+    at once; a longer text is held whole.
     """
-    order = [F.asc_nulls_last("doc_id"), F.asc_nulls_last("text")]
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
-    ordered = slim.repartitionByRange(order[0]).sortWithinPartitions(*order)
+    slim = bounded(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("h"), F.monotonically_increasing_id().alias("tie"))
+    order = [F.asc_nulls_last("doc_id"), F.asc("h"), F.asc("tie")]
+    ordered = slim.repartitionByRange(*order).sortWithinPartitions(*order).select("doc_id", "text")
     writer = ordered.mapInArrow(_encoder(tokenizer, end_id), SCHEMA).write
     options = {
         "compression": "zstd",
@@ -92,8 +94,7 @@ def read_tokens(spark: SparkSession, path: str) -> DataFrame:
 def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         lists = batch.column(3)
-        offsets, flat = lists.offsets.to_numpy(), lists.values.to_numpy(zero_copy_only=False).astype("<u4", copy=False)
-        view = memoryview(np.ascontiguousarray(flat))
+        offsets, view = lists.offsets.to_numpy(), memoryview(lists.values.to_numpy().view("<u4"))
         sums = [zlib.crc32(view[a:b]) for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(sums, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
@@ -101,4 +102,4 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = fresh_path(spark, "tokens")
     write_tokens(table(spark, sf_dir, "documents"), path)
-    return read_tokens(spark, path).mapInArrow(_digest, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return bounded(read_tokens(spark, path)).mapInArrow(_digest, "doc_id long, start long, n_tokens long, ids_crc32 long")
