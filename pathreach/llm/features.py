@@ -9,13 +9,15 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold
+from .common import bounded, fold
 
 BITS = 20
 DIM = 1 << BITS
 #: Words that a worker remembers; the table is emptied beyond, results do not depend on it.
 MEMORY = 400_000
 FOLDS = 5
+#: Bits of the table of labelled ids: 8 MB, however many there are.
+LOOKUP = 1 << 26
 
 
 def mix32(x: np.ndarray, salt: int) -> np.ndarray:
@@ -77,9 +79,27 @@ def _known(labels: DataFrame, label: str) -> DataFrame:
     return labels.filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & (fold(F.col("doc_id"), FOLDS) != 0)).select("doc_id", F.col(label).cast("int").alias("label"))
 
 
+def _marked(ids: DataFrame) -> DataFrame:
+    """(bucket, bitmap): LOOKUP bits, one set for the hash of each id. Its size is fixed,
+    so it may be broadcast whatever the number of ids."""
+    at = F.pmod(F.xxhash64("doc_id"), F.lit(LOOKUP)).alias("at")
+    return ids.select(at).groupBy(F.bitmap_bucket_number("at").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("bitmap"))
+
+
 def training_rows(docs: DataFrame, labels: DataFrame, label: str) -> DataFrame:
-    """(doc_id, text, label): all labelled documents whose fold is not 0."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(_known(labels, label), "doc_id")
+    """(doc_id, text, label): all labelled documents whose fold is not 0.
+
+    Texts without a label are left out before the join, all but a few by a bitmap of
+    hashed ids, so they are not shuffled. The join is by sort and merge at every size.
+    """
+    known = _known(labels, label)
+    at = F.pmod(F.xxhash64("doc_id"), F.lit(LOOKUP))
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("bucket", F.bitmap_bucket_number(at))
+    near = own.join(F.broadcast(_marked(known.select(F.col("doc_id").cast("long").alias("doc_id")))), "bucket")
+    place = F.bitmap_bit_position(at)
+    byte = F.conv(F.hex(F.substring("bitmap", (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    near = near.filter(F.getbit(byte, F.pmod(place, F.lit(8)).cast("int")) == 1)
+    return near.select("doc_id", "text").join(known.hint("merge"), "doc_id")
 
 
 def training_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int) -> DataFrame:
@@ -97,4 +117,4 @@ def training_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: i
         weight = F.when(F.col("label") == c, F.lit(1 / s)).otherwise(weight)
     sample = known.filter(keep).withColumn("weight", weight)
     # about 2 x per_class rows whatever the size of the corpus: safe to broadcast
-    return docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")
+    return bounded(docs).select("doc_id", "text").join(F.broadcast(sample), "doc_id")

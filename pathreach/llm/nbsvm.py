@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fold, table
+from .common import bounded, fold, table
 from .features import DIM, FOLDS, WordTable, ngram_bins, training_rows, training_sample, word_and_shape
 
 #: Training documents of each class: the documented bound of the labelled sample.
@@ -168,7 +168,8 @@ def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFr
     """(doc_id, text) -> (doc_id, held_out, score, predicted), one row per document.
 
     Null and empty texts get the score of a text without features. Null ids are in
-    fold 0 (held out). Repeated rows are scored each. Extra columns are not read.
+    fold 0 (held out). Repeated rows are scored each. Texts of any length are scored
+    whole. Extra columns are not read.
     """
     held = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -178,7 +179,7 @@ def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFr
             scores = [held.value.score(ngram_bins((t or "").split(), words)) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], names=["doc_id", "score"])
 
-    scored = docs.selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, score double")
+    scored = bounded(docs).selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, score double")
     return scored.select("doc_id", (fold(F.col("doc_id"), FOLDS) == 0).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
@@ -198,4 +199,4 @@ def accepted(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> Dat
             keep = [held.value.score(ngram_bins((t or "").split(), words)) >= threshold for t in batch.column(at).to_pylist()]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return bounded(docs).mapInArrow(run, docs.schema)
