@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fold, staged, table
+from .common import bounded, fold, staged, table
 from .features import BITS, FOLDS, MEMORY, _known, training_rows, training_sample
 
 #: Training documents of each class: the documented bound of the labelled sample.
@@ -32,12 +32,11 @@ PER_CLASS = 4000
 FEATURES, LEAST_Z = 4096, 3.0
 RARE = 3
 THRESHOLD = 0.5
-#: A sentence ends at a stop, a line end, or after so many words.
-LONGEST = 64
 PREFIXES = range(3, 9)
 _NOT_LETTER = re.compile(r"[\W\d_]+")
 _LINE = "\x01"
 _ENDS = frozenset(".!?\u2026")
+_WORD = re.compile(r"\n|\S+")
 
 
 def word_bins(word: str) -> list[int]:
@@ -49,6 +48,24 @@ def word_bins(word: str) -> list[int]:
     return [zlib.crc32(p.encode("utf-8", "replace")) >> (32 - BITS) for p in parts]
 
 
+def ends_sentence(word: str) -> bool:
+    """A sentence ends at a line feed or behind a word that a stop ends."""
+    return word in ("\n", _LINE) or word.rstrip("\"')]*#$%&\u00bb")[-1:] in _ENDS
+
+
+def sentence_spans(text: str) -> list[tuple[int, int]]:
+    """(start, end) of the sentences that `SentenceWords.sentences` numbers, in its order;
+    a line feed on its own is a sentence of no characters."""
+    out, start, end = [], -1, 0
+    for hit in _WORD.finditer(text):
+        if hit.group() != "\n":
+            start, end = hit.start() if start < 0 else start, hit.end()
+        if ends_sentence(hit.group()):
+            out.append((start, end) if start >= 0 else (hit.start(), hit.start()))
+            start = -1
+    return [*out, (start, end)] if start >= 0 else out
+
+
 class SentenceWords(dict):
     """word -> slot << 1 | ends a sentence; `values[slot]` is what `code` makes of its bins."""
 
@@ -57,7 +74,7 @@ class SentenceWords(dict):
         self.code, self.values = code, []
 
     def __missing__(self, word: str) -> int:
-        self[word] = out = len(self.values) << 1 | (word == _LINE or word.rstrip("\"')]*#$%&\u00bb")[-1:] in _ENDS)
+        self[word] = out = len(self.values) << 1 | ends_sentence(word)
         self.values.append(self.code([] if word == _LINE else word_bins(word)))
         return out
 
@@ -70,10 +87,7 @@ class SentenceWords(dict):
         codes = np.fromiter(map(self.__getitem__, found), np.int64, len(found))
         if not len(codes):
             return codes, codes, 0
-        at = np.concatenate(([0], np.cumsum(codes & 1)[:-1]))
-        inside = np.arange(len(codes)) - np.searchsorted(at, at)
-        at = at * (len(codes) // LONGEST + 1) + inside // LONGEST
-        number = np.cumsum(np.concatenate(([0], np.diff(at) != 0)))
+        number = np.concatenate(([0], np.cumsum(codes & 1)[:-1]))
         pairs = np.unique(number << 32 | codes >> 1)
         return pairs >> 32, pairs & 0xFFFFFFFF, int(number[-1]) + 1
 
@@ -143,16 +157,27 @@ def fill_rare(w: np.ndarray, lift: np.ndarray, docs: list[tuple[np.ndarray, np.n
     return np.where(known, w, scale * lift)
 
 
+class _Bins(dict):
+    """word -> its bins."""
+
+    def __missing__(self, word: str) -> list[int]:
+        if len(self) > MEMORY:
+            self.clear()
+        self[word] = out = word_bins(word)
+        return out
+
+
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(bin, documents of class 0, of class 1): one row for each bin of a task."""
-    words = SentenceWords(lambda bins: bins)
-    seen = [np.zeros(1 << BITS, np.int64), np.zeros(1 << BITS, np.int64)]
+    words = _Bins()
+    seen = np.zeros((2, 1 << BITS), np.int64)
     for batch in batches:
         for t, c in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-            _, slots, _ = words.sentences(t or "")
-            own = {b for i in set(slots.tolist()) for b in words.values[i]}
-            seen[c][list(own)] += 1
-    bins = np.flatnonzero(seen[0] + seen[1])
+            own: set[int] = set()
+            for w in set((t or "").split()):
+                own.update(words[w])
+            seen[c][np.fromiter(own, np.int64, len(own))] += 1
+    bins = np.flatnonzero(seen.sum(0))
     yield pa.RecordBatch.from_arrays([pa.array(bins), pa.array(seen[0][bins]), pa.array(seen[1][bins])], names=["bin", "n0", "n1"])
 
 
@@ -201,7 +226,8 @@ def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFr
     score (-1: none).
 
     Null texts and texts without words score 0. Null ids are in fold 0 (held out).
-    Repeated rows are scored each. Extra columns are not read.
+    Repeated rows are scored each. Texts of any length are scored whole, sentences of any
+    length too. Extra columns are not read.
     """
     held = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -218,33 +244,36 @@ def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFr
                 high.append(float(p.max()) if len(p) else 0.0)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64()), pa.array(counts, pa.int32()), pa.array(worst, pa.int32()), pa.array(high, pa.float64())], names=["doc_id", "score", "n_sentences", "worst_sentence", "worst_score"])
 
-    scored = docs.selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, score double, n_sentences int, worst_sentence int, worst_score double")
+    scored = bounded(docs).selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, score double, n_sentences int, worst_sentence int, worst_score double")
     return scored.select("doc_id", (fold(F.col("doc_id"), FOLDS) == 0).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "n_sentences", "worst_sentence", "worst_score")
 
 
-_SENTENCE = re.compile(r"[^\n.!?…]*[.!?…]*(?:\s+|\Z)|[^\n]*\n")
-
-
 def locate(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
-    """(doc_id, start, end, score, sentence): the character spans whose own probability
-    reaches the threshold. Texts without such a span give no row."""
+    """(doc_id, sentence_no, start, end, score, sentence): the character spans of the
+    sentences, numbered as in `score`, whose own probability reaches the threshold.
+
+    Texts without such a span (null and empty ones among them) give no row; repeated
+    rows give theirs each. Extra columns are not read.
+    """
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
         words = SentenceWords(m.word)
         for batch in batches:
-            cols: list[list] = [[], [], [], [], []]
+            cols: list[list] = [[], [], [], [], [], []]
             for doc_id, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                for hit in _SENTENCE.finditer(t or ""):
-                    p = m.score(m.sentences(words, hit.group()))
-                    if p >= threshold:
-                        for col, x in zip(cols, (doc_id, hit.start(), hit.end(), p, hit.group().strip()), strict=True):
-                            col.append(x)
-            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.float64(), pa.string()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["doc_id", "start", "end", "score", "sentence"])
-
-    return docs.selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, start int, end int, score double, sentence string")
+                p = m.sentences(words, t or "")
+                hits = np.flatnonzero(p >= threshold).tolist()
+                spans = sentence_spans(t) if hits else []
+                for i in hits:
+                    a, b = spans[i]
+                    for col, x in zip(cols, (doc_id, i, a, b, float(p[i]), t[a:b]), strict=True):
+                        col.append(x)
+            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.float64(), pa.string()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["doc_id", "sentence_no", "start", "end", "score", "sentence"])
+
+    return bounded(docs).selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, sentence_no int, start int, end int, score double, sentence string")
 
 
 def op3_mil_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
