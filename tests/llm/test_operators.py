@@ -242,9 +242,48 @@ def test_packing(spark, docs):
 
 
 def test_language_model(spark, docs):
-    model, counts = brown_lm.fit(docs.filter("doc_id < 40"), passes=2)
-    got = {r["doc_id"]: r for r in brown_lm.score(docs, model, counts).collect()}
-    assert got[102]["n_tokens"] == got[103]["n_tokens"] == 1 and got[0]["n_known"] == 61
-    assert model.n == 40 * 61
-    empty, none = brown_lm.fit(docs.filter("false"), passes=1)
-    assert brown_lm.score(docs, empty, none).filter("n_known = 0").count() == docs.count()
+    """Counts and base scores against a plain version; classes and scores by their sums."""
+    import math
+    from collections import Counter
+
+    import numpy as np
+
+    rows = [(r["doc_id"], (r["text"] or "").lower().split()) for r in docs.collect()]
+    seen = Counter(w for i, ws in rows if i is not None and i < 40 for w in [*ws, None])
+    n, v = sum(seen.values()), len(seen)
+    fitted = brown_lm.fit(docs, F.col("doc_id") < 40, passes=2)
+    got = brown_lm.score(fitted).collect()
+    assert len(got) == len(rows) and fitted.model.n == n == 40 * 61 and fitted.model.v == v
+    key = lambda r: (r[0] is None, r[0] or 0, r[1])
+    want = sorted([(i, len(ws) + 1, sum(seen[w] > 0 for w in [*ws, None]), sum(math.log10((seen[w] + 1) / (n + v + 1)) for w in [*ws, None])) for i, ws in rows], key=key)
+    for a, b in zip(sorted([(r["doc_id"], r["n_tokens"], r["n_known"], r["base_score"]) for r in got], key=key), want, strict=True):
+        assert a[:3] == b[:3] and abs(a[3] - b[3]) < 1e-9
+    again = brown_lm.score(fitted, docs).collect()
+    assert sorted((r["doc_id"] or -1, round(r["score"], 9)) for r in again) == sorted((r["doc_id"] or -1, round(r["score"], 9)) for r in got)
+    m, words = fitted.model, fitted.words.collect()
+    assert len(m.frequent) + len(words) + 1 == v and sum(r["n"] for r in words) + m.count[: len(m.frequent) + 1].sum() == n
+    assert all(0 < r["cls"] < len(m.mass) for r in words) and m.bigram.sum() == n
+    share = np.bincount(m.cls[: len(m.frequent) + 1], m.count[: len(m.frequent) + 1] + 1, minlength=len(m.mass))
+    for r in words:
+        share[r["cls"]] += r["n"] + 1
+    assert np.allclose(share + 1, m.mass)
+    nothing = brown_lm.fit(docs, F.lit(False), passes=1)
+    assert all(r["n_known"] == 0 for r in brown_lm.score(nothing).collect())
+    assert brown_lm.score(brown_lm.fit(docs.filter("false"), passes=1)).count() == 0
+
+
+def test_rarer_words_choose_by_their_neighbours(spark):
+    """Words of one ending that stand in unlike places part; each row is one word's place."""
+    rng = random.Random(21)
+    left, right = [f"l{i}" for i in range(8)], [f"r{i}" for i in range(8)]
+    rows = [(i, " ".join(rng.choice(left) + " " + rng.choice(right) for _ in range(200))) for i in range(400)]
+    rows += [(1000 + i, f"{rng.choice(right)} {'xing' if i % 2 else 'ying'} {rng.choice(right)}" if i % 2 else f"{rng.choice(left)} ying {rng.choice(left)}") for i in range(24)]
+    share, brown_lm.SHARE = brown_lm.SHARE, 2.0**-10
+    try:
+        fitted = brown_lm.fit(spark.createDataFrame(rows, "doc_id long, text string"), classes=6, passes=5, prior=1.0)
+    finally:
+        brown_lm.SHARE = share
+    got = {bytes(r["word"]): (r["n"], r["cls"]) for r in fitted.words.collect()}
+    m = fitted.model
+    assert set(got) == {b"xing", b"ying"} and got[b"xing"][0] == got[b"ying"][0] == 12
+    assert got[b"xing"][1] != got[b"ying"][1] and len({m.cls[m.frequent[w.encode()]] for w in left}) >= 1
