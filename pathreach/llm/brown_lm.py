@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded, fold, staged, table
+from .common import bounded, discard, fold, staged, table
 from .tokens import text_slices
 
 FOLDS, HELD = 7, 2
@@ -42,7 +42,7 @@ PASSES = 4
 #: Neighbours that a rarer word has by its ending, beside its own.
 PRIOR = 4.0
 #: Items of one row in the statistics, and distinct words a task counts before it hands them on.
-ROW_ITEMS, FLUSH = 512, 200_000
+ROW_ITEMS, FLUSH = 512, 400_000
 END = 0  # item 0: the end of a text, which is also what stands before the first word
 
 
@@ -375,6 +375,7 @@ def fit(docs: DataFrame, train=None, *, classes: int = CLASSES, passes: int = PA
     n, v = int(total["n"]) + ends, int(total["v"]) + int(ends > 0)
     least = max(2, int(np.ceil(SHARE * n)))
     top = counts.filter(F.col("n") >= least).toArrow().sort_by([("n", "descending"), ("word", "ascending")])
+    discard(counts)
     frequent = {w: i + 1 for i, w in enumerate(top.column("word").to_pylist())}
     first = len(frequent) + 1
     size = first + ENDINGS

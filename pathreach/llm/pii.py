@@ -52,10 +52,11 @@ KINDS = {
     "titled": r"(?<![\p{L}])(?:" + _TITLES + r")\.? " + _SURNAME,
     "name": r"(?<![\p{L}])(?:" + _NAMES + ") " + _SURNAME,
 }
-PATTERN = "|".join(f"(?:{p})" for p in KINDS.values())
-#: Every entity holds one of these marks, or a digit, or a capital behind a word that may name a person.
-MARKS = ("@", "AKIA", "::")
-HINT = r"[0-9]|[\p{L}]\.? \p{Lu}"
+# all kinds but IP addresses need that no letter stands before; asked once, it spares most places
+PATTERN = r"(?<![\p{L}])(?:" + "|".join(f"(?:{p})" for k, p in KINDS.items() if k != "ip") + f")|(?:{KINDS['ip']})"
+#: Every entity holds a digit, one of these marks, or a capital behind a space and a small letter.
+MARKS = ("@", "AKIA", "::", *(f"{t}. " for titles in TITLES.values() for t in titles))
+HINTS = ("[0-9]", r" (?<=\p{Ll} )\p{Lu}")
 DIGITS_ONLY = ("phone", "ssn", "card")
 POURED = (*DIGITS_ONLY, "iban")
 DEFAULT_KEY = "surrogates-1"
@@ -65,9 +66,11 @@ MAX_ROUNDS, WIDEN = 60, 4
 
 
 def _holds_entity(text: Column) -> Column:
-    marked = text.rlike(HINT)
+    marked = F.lit(False)
     for m in MARKS:
-        marked = text.contains(m) | marked
+        marked = marked | text.contains(m)
+    for h in HINTS:
+        marked = marked | text.rlike(h)
     return F.coalesce(marked & text.rlike(PATTERN), F.lit(False))
 
 

@@ -16,14 +16,14 @@ TEXTS = [
 
 def plain(rows, table):
     """Left to right, each entity by its surrogate; `table` says which."""
-    pattern = re.compile("|".join(f"(?:{p})" for p in pii.KINDS.values()).replace(r"\p{Lu}", "[A-ZА-ЯЁ]").replace(r"\p{Ll}", "[a-zа-яё]").replace(r"\p{L}", "A-Za-zА-Яа-яЁё"))
+    pattern = re.compile(pii.PATTERN.replace(r"\p{Lu}", "[A-ZА-ЯЁ]").replace(r"\p{Ll}", "[a-zа-яё]").replace(r"\p{L}", "A-Za-zА-Яа-яЁё"))
     return [None if t is None else pattern.sub(lambda m: table[m.group()], t) for t in rows]
 
 
 def test_texts_equal_a_plain_version(spark):
     df = spark.createDataFrame([(i, t, 9) for i, t in enumerate(TEXTS * 2)], "doc_id long, text string, n_replaced int")
     got = {r["doc_id"]: r["text"] for r in pii.replace_pii(df).collect()}
-    pattern = re.compile("|".join(f"(?:{p})" for p in pii.KINDS.values()).replace(r"\p{Lu}", "[A-ZА-ЯЁ]").replace(r"\p{Ll}", "[a-zа-яё]").replace(r"\p{L}", "A-Za-zА-Яа-яЁё"))
+    pattern = re.compile(pii.PATTERN.replace(r"\p{Lu}", "[A-ZА-ЯЁ]").replace(r"\p{Ll}", "[a-zа-яё]").replace(r"\p{L}", "A-Za-zА-Яа-яЁё"))
     table = {}
     for i, t in enumerate(TEXTS):
         gaps = pattern.split(t or "")
