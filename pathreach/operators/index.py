@@ -96,3 +96,18 @@ def save_index(df: DataFrame, path: str, key: str, parts: int = 0) -> None:
     lookup reads the row groups of its nodes only."""
     dealt = df.repartition(parts, key) if parts else df.repartition(key)
     dealt.sortWithinPartitions(key, *[c for c in df.columns if c != key]).write.option(f"parquet.bloom.filter.enabled#{key}", "true").mode("overwrite").parquet(path)
+
+
+def virtual_link_check(queries: DataFrame, steps: DataFrame) -> DataFrame:
+    """qid of the pairs that one switch of path joins: a node behind s on some path stands
+    before t on some path. The quadratic link index is not needed."""
+    s_at = steps.join(queries.select("qid", F.col("s").alias("node")), "node").select("qid", "path_id", F.col("pos").alias("at"))
+    t_at = steps.join(queries.select("qid", F.col("t").alias("node")), "node").select("qid", "path_id", F.col("pos").alias("at"))
+    behind = steps.join(s_at, "path_id").filter("pos > at").select("qid", "node").distinct()
+    before = steps.join(t_at, "path_id").filter("pos < at").select("qid", "node").distinct()
+    return behind.join(before, ["qid", "node"]).select("qid").distinct()
+
+
+def without_paths(entries: DataFrame, removed: DataFrame, key: str = "path_id") -> DataFrame:
+    """Postings (or links, by `key`) of the paths that have not been removed."""
+    return entries.join(removed.select(F.col(removed.columns[0]).alias(key)).distinct(), key, "left_anti").select(*entries.columns)

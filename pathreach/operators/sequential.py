@@ -173,13 +173,18 @@ def snapshot(steps: DataFrame, limit: int = MAX_BROADCAST_BYTES) -> Snapshot:
     return Snapshot.of(rows)
 
 
-def search(queries: DataFrame, steps: DataFrame, method: str = "posting", page_bytes: int = PAGE, cache: str = "none") -> DataFrame:
+def publish(steps: DataFrame, limit: int = MAX_BROADCAST_BYTES):
+    """The snapshot as a broadcast, for several searches of one collection."""
+    return steps.sparkSession.sparkContext.broadcast(snapshot(steps, limit))
+
+
+def search(queries: DataFrame, steps: DataFrame, method: str = "posting", page_bytes: int = PAGE, cache: str = "none", held=None) -> DataFrame:
     """(qid, s, t) -> (qid, s, t, reachable, path, hops, status, nodes_visited,
-    nodes_enqueued, lists_read, entries_read, pages_read)."""
+    nodes_enqueued, lists_read, entries_read, pages_read). `held`: what `publish` gave."""
     if method not in METHODS:
         raise ValueError(f"method is one of {METHODS}")
     spark = queries.sparkSession
-    held = spark.sparkContext.broadcast(snapshot(steps))
+    held = held or publish(steps)
     node = steps.schema["node"].dataType.simpleString()
     schema = f"qid long, s {node}, t {node}, reachable boolean, path array<{node}>, hops int, status string, nodes_visited long, nodes_enqueued long, lists_read long, entries_read long, pages_read long"
 

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from ..components import fresh_path
 from .index import build_links, build_postings, transition_edges
@@ -72,14 +74,51 @@ class LayeredIndex:
 
 class IndexStore:
     """A posting index in the shared folder, in buckets by node, and a manifest that says
-    which version of each bucket is live. A merge writes new versions of the touched
-    buckets only and then one new manifest; readers of the old one are not disturbed."""
+    which version of each bucket is live, which deltas wait, and which batches are in. A
+    merge writes new versions of the touched buckets only and then one new manifest;
+    readers of the old one are not disturbed. The manifest is a numbered JSON file that is
+    renamed into place, so another session opens what the last complete one says."""
 
     def __init__(self, spark: SparkSession, path: str | None = None, buckets: int = 64):
         self.spark, self.buckets = spark, buckets
         self.path = path or fresh_path(spark, "index")
         self.manifest: dict[int, str] = {}
-        self.pending: list[DataFrame] = []
+        self.waiting: list[str] = []  # folders of deltas
+        self.batches: set[int] = set()
+        self.version = -1
+
+    def _files(self):
+        jvm, at = self.spark.sparkContext._jvm, f"{self.path}/manifest"
+        make = jvm.org.apache.hadoop.fs.Path
+        return make(at).getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()), make, at
+
+    def commit(self) -> None:
+        """Write the next manifest."""
+        files, make, at = self._files()
+        self.version += 1
+        state = {"buckets": self.buckets, "schema": self._schema.json(), "manifest": sorted(self.manifest.items()), "waiting": self.waiting, "batches": sorted(self.batches)}
+        draft = make(f"{at}/.{self.version}")
+        out = files.create(draft, True)
+        out.write(bytearray(json.dumps(state).encode()))
+        out.close()
+        if not files.rename(draft, make(f"{at}/{self.version}.json")):
+            raise RuntimeError(f"manifest {self.version} of {self.path} is there already: another writer is at work")
+
+    @classmethod
+    def open(cls, spark: SparkSession, path: str) -> IndexStore:
+        """The store as its last manifest says."""
+        store = cls(spark, path)
+        files, make, at = store._files()
+        names = [f.getPath().getName() for f in files.listStatus(make(at))]
+        store.version = max(int(n[:-5]) for n in names if n.endswith(".json"))
+        state = json.loads(spark.read.text(f"{at}/{store.version}.json", wholetext=True).first()[0])
+        store.buckets, store._schema = state["buckets"], StructType.fromJson(json.loads(state["schema"]))
+        store.manifest, store.waiting, store.batches = {int(b): p for b, p in state["manifest"]}, state["waiting"], set(state["batches"])
+        return store
+
+    @property
+    def pending(self) -> list[DataFrame]:
+        return [self.spark.read.schema(self._schema).parquet(p) for p in self.waiting]
 
     def _bucketed(self, postings: DataFrame) -> DataFrame:
         return postings.withColumn("bucket", F.pmod(F.xxhash64("node"), F.lit(self.buckets)).cast("int"))
@@ -92,8 +131,9 @@ class IndexStore:
         return touched
 
     def build(self, postings: DataFrame) -> None:
-        self._write(self._bucketed(postings), "v0")
         self._schema = postings.schema
+        self._write(self._bucketed(postings), "v0")
+        self.commit()
 
     def base(self) -> DataFrame:
         if not self.manifest:
@@ -107,17 +147,23 @@ class IndexStore:
             out = out.unionByName(d)
         return out
 
-    def add(self, postings: DataFrame) -> None:
-        self.pending.append(postings)
+    def add(self, postings: DataFrame, batch: int | None = None) -> bool:
+        """Write a delta beside the index; a batch number that is in already adds nothing."""
+        if batch is not None and batch in self.batches:
+            return False
+        at = fresh_path(self.spark, "delta")
+        postings.select(*self._schema.names).write.parquet(at)
+        self.waiting.append(at)
+        self.batches |= set() if batch is None else {batch}
+        self.commit()
+        return True
 
     def merge(self, only: set[int] | None = None) -> set[int]:
         """Merge what waits; with `only`, the touched buckets among these (what else
         waits goes on waiting)."""
-        if not self.pending:
+        if not self.waiting:
             return set()
-        waits = self.pending[0]
-        for d in self.pending[1:]:
-            waits = waits.unionByName(d)
+        waits = self.spark.read.schema(self._schema).parquet(*self.waiting)
         waits = self._bucketed(waits)
         if only is not None:
             rest = waits.filter(~F.col("bucket").isin(sorted(only))).drop("bucket")
@@ -128,7 +174,11 @@ class IndexStore:
         if old:
             rows = rows.unionByName(self._bucketed(self.spark.read.schema(self._schema).parquet(*old)))
         self._write(rows, f"v{fresh_path(self.spark, 'x').rsplit('-', 1)[-1]}")
-        self.pending = [] if only is None else [rest]
+        self.waiting = []
+        if only is not None:
+            self.waiting = [fresh_path(self.spark, "delta")]
+            rest.write.parquet(self.waiting[0])
+        self.commit()
         return touched
 
 
@@ -144,7 +194,8 @@ def maintain(store: IndexStore, new_postings: DataFrame, strategy: str = "merge"
         everything = store.read().unionByName(new_postings)
         fresh = IndexStore(store.spark, buckets=store.buckets)
         fresh.build(everything)
-        store.manifest, store.path, store.pending = fresh.manifest, fresh.path, []
+        store.manifest, store.waiting = fresh.manifest, []
+        store.commit()
         return store.read()
     store.add(new_postings)
     if strategy == "merge":

@@ -63,3 +63,11 @@ def answer_quality(answers: DataFrame, bfs_tree: DataFrame) -> DataFrame:
 def query_times(run: Callable[[], DataFrame], n: int) -> dict:
     got = timed(lambda: run().count(), "batch")
     return {"seconds": got["seconds"], "ms_per_query": 1000 * got["seconds"] / max(1, n)}
+
+
+def check_equivalence(queries: DataFrame, steps: DataFrame) -> DataFrame:
+    """(qid, by_paths, by_edges): verdicts over the collection and over its transitions."""
+    from ..operators.frontier import reach
+
+    a = reach(queries, steps, "suffix").select("qid", F.col("reachable").alias("by_paths"))
+    return a.join(reach(queries, steps, "edge_bfs").select("qid", F.col("reachable").alias("by_edges")), "qid")

@@ -57,6 +57,11 @@ def sweep(axis: str, spark: SparkSession, sf_dir: str) -> list[tuple[float, Data
     return out
 
 
+def sample_paths(steps: DataFrame, share: float) -> DataFrame:
+    """Whole paths, drawn by a hash of their id (about `share` of them)."""
+    return steps.filter(F.pmod(F.col("path_id") * 2654435761, F.lit(1 << 32)) < int(share * (1 << 32)))
+
+
 def update_split(steps: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
     """(base, new): paths by their id modulo 100."""
     mod = F.pmod(F.col("path_id"), F.lit(100))

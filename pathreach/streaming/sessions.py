@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..components import staged
 from ..model import build_steps
 from ..operators.index import build_postings
 from ..operators.update import IndexStore
@@ -40,17 +39,18 @@ def unique_events(events: DataFrame, late: str = "1 hour") -> DataFrame:
 def maintain_stream(events: DataFrame, store: IndexStore, checkpoint: str, merge_every: int = 4):
     """Build paths from finished sessions and keep a posting index up to date.
 
-    A batch that comes again after a restart adds nothing: its number is remembered.
+    The batch's entries and its number enter the store's manifest together, so a batch that
+    comes again after a restart (open the store anew by `IndexStore.open`) adds nothing. A
+    path's id is the second at which the session starts (32 bits) and the user (31 bits);
+    ids beyond these stop the stream with an error.
     """
-    done: set[int] = set()
+    second, user = F.unix_seconds("start"), F.col("user_id").cast("long")
+    fits = user.between(0, (1 << 31) - 1) & second.between(0, (1 << 32) - 1)
+    path_id = F.when(fits, F.shiftleft(second, 31).bitwiseOR(user)).otherwise(F.raise_error(F.lit("user or time beyond the range of path ids")).cast("long"))
 
     def batch(df: DataFrame, number: int) -> None:
-        if number in done:
-            return
-        rows = df.select((F.col("user_id") * 100_000_000_000 + F.unix_seconds("start")).alias("path_id"), F.posexplode("nodes").alias("o", "node"))
-        store.add(staged(build_postings(build_steps(rows, "path_id", "node", ["o"])), "stream-delta"))
-        done.add(number)
-        if number % merge_every == merge_every - 1:
+        rows = df.select(path_id.alias("path_id"), F.posexplode("nodes").alias("o", "node"))
+        if store.add(build_postings(build_steps(rows, "path_id", "node", ["o"])), number) and number % merge_every == merge_every - 1:
             store.merge()
 
     return session_paths(events).writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -36,9 +36,12 @@ def test_index_from_stream(spark, tmp_path):
     want = set()
     closed = sessions.session_paths(batch)
     for r in closed.select("user_id", F.unix_seconds("start").alias("s"), "nodes").collect():
-        want |= {(r["user_id"] * 100_000_000_000 + r["s"], i + 1, v) for i, v in enumerate(r["nodes"])}
+        want |= {(r["s"] << 31 | r["user_id"], i + 1, v) for i, v in enumerate(r["nodes"])}
     assert got <= want and got  # sessions that the watermark has not closed yet are missing
     assert len({p for p, _, _ in got}) >= 6
+    again = IndexStore.open(spark, store.path)
+    assert again.batches and {tuple(r) for r in again.read().collect()} == {tuple(r) for r in store.read().collect()}
+    assert not again.add(store.read(), min(again.batches)) and len(again.read().collect()) == len(store.read().collect())
 
 
 def test_windows(spark, tmp_path):
