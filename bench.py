@@ -15,7 +15,7 @@ def main() -> None:
     spark = SparkSession.builder.master(f"local[{cpus}]").config(map=conf).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     from pathreach.components import staged
-    from pathreach.operators import frontier, index, sequential
+    from pathreach.operators import frontier, index, sequential, update
     from pathreach.plans import workloads
     from pathreach.sources.tables import collection
 
@@ -34,9 +34,18 @@ def main() -> None:
     pairs = staged(workloads.query_pairs(dense, 5000), "bench")
     timed("frontier_posting_5000", lambda: frontier.reach(pairs, dense, "posting").count())
     timed("frontier_link_virtual_5000", lambda: frontier.reach(pairs, dense, "link").count())
-    few = pairs.limit(200)
-    for method in sequential.METHODS:
-        timed(f"sequential_{method}_200", lambda m=method: sequential.search(few, dense, m).count())
+    # one snapshot, timed apart, serves all methods; edge_dfs is the baseline
+    held = timed("sequential_snapshot", lambda: sequential.publish(dense))
+    for method, n in (("edge_dfs", 1000), ("posting", 1000), ("link", 1000), ("suffix", 200)):
+        few = staged(pairs.filter(f"qid < {n}"), "bench")
+        timed(f"sequential_{method}_{n}", lambda m=method, q=few: sequential.search(q, dense, m, held=held).agg({"nodes_visited": "avg"}).collect())
+    for percent in workloads.UPDATE_PERCENT:
+        base, new = (staged(x, "bench") for x in workloads.update_split(dense, percent))
+        store = update.IndexStore(spark)
+        store.build(index.build_postings(base))
+        timed(f"update_postings_{percent}", lambda u=new, t=store: t.add(update.delta_postings(u)))
+        timed(f"merge_postings_{percent}", store.merge)
+        timed(f"update_links_{percent}", lambda u=new, o=base: update.delta_links(u, o).write.format("noop").mode("overwrite").save())
     print(json.dumps({"metric": "headline queries", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1]}))
 
 
