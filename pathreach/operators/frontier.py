@@ -13,6 +13,8 @@ Rounds are written to the shared folder; the driver sees one count a round.
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
+from itertools import count
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,6 +23,8 @@ from ..components import discard, staged, staged_count
 
 #: Query batches up to here are broadcast.
 BROADCAST_QUERIES = 10_000
+#: Tables of single rounds that may stand side by side before they are written as one.
+LOOSE_ROUNDS = 16
 
 
 @dataclass
@@ -36,13 +40,28 @@ def _small(df: DataFrame, n: int) -> DataFrame:
     return F.broadcast(df) if n <= BROADCAST_QUERIES else df
 
 
-def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links: DataFrame | None = None, max_rounds: int = 500) -> Run:
+def _together(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, parts)
+
+
+def _compact(parts: list[DataFrame], name: str) -> list[DataFrame]:
+    """The same rows in one table, once there are many: plans and file numbers stay bounded."""
+    if len(parts) < LOOSE_ROUNDS:
+        return parts
+    whole = staged(_together(parts), name)
+    for part in parts:
+        discard(part)
+    return [whole]
+
+
+def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links: DataFrame | None = None, max_rounds: int | None = None) -> Run:
     """queries (qid, s, t) over the steps of a collection.
 
     method: "suffix", "posting", "link" (with `links`: the stored index; without: the
     virtual check) or "edge_bfs" (one transition a round). s = t is reachable if the
-    node is stored; unknown nodes give status 'unknown_node'. A search that has not
-    ended after `max_rounds` rounds fails.
+    node is stored; unknown nodes give status 'unknown_node'. Every round
+    but the last finds a new node, so a search ends however long the chains are; with
+    `max_rounds`, one that has not ended by then fails.
     """
     if method not in ("suffix", "posting", "link", "edge_bfs"):
         raise ValueError(f"unknown method {method}")
@@ -66,14 +85,22 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
 
     frontier = staged(live.select("qid", F.col("s").alias("node")), "search-frontier")
     seen = frontier.select("qid", "node", F.lit(0).alias("round"), F.lit(None).cast(frontier.schema["node"].dataType).alias("parent"), F.lit(None).cast("long").alias("via_path"), F.lit(None).cast("int").alias("pos"))
-    seen_parts, marks, hits, log = [staged(seen, "search-seen")], None, [], []
+    seen_parts, marks, hits, log = [staged(seen, "search-seen")], [], [], []
     edges = None
     if method == "edge_bfs":
         from .index import transition_edges
 
         edges = staged(transition_edges(steps), "search-edges")
 
-    for number in range(1, max_rounds + 1):
+    for number in count(1):
+        if max_rounds is not None and number > max_rounds:
+            raise RuntimeError(f"queries are still open after {max_rounds} rounds")
+        # what the rounds before found for queries that have ended is not moved again
+        still = frontier.select("qid").distinct()
+
+        def of_open(df: DataFrame) -> DataFrame:
+            return df.join(F.broadcast(still), "qid", "left_semi") if n_q <= BROADCAST_QUERIES else df
+
         if edges is not None:
             tails = frontier.join(edges, frontier["node"] == edges["u"]).select("qid", F.col("v").alias("node"), F.col("u").alias("parent"), F.lit(None).cast("long").alias("via_path"), F.lit(None).cast("int").alias("pos"))
             taken = None
@@ -86,8 +113,8 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
                 done = hit.select("qid")
                 at = at.join(_small(done, n_q), "qid", "left_anti")
             entry = at.groupBy("qid", "path_id").agg(F.min("pos").alias("from_pos"), F.first("len").alias("len"))
-            if marks is not None:
-                old = marks.groupBy("qid", "path_id").agg(F.min("from_pos").alias("mark"))
+            if marks:
+                old = of_open(_together(marks)).groupBy("qid", "path_id").agg(F.min("from_pos").alias("mark"))
                 entry = entry.join(old, ["qid", "path_id"], "left").filter("mark IS NULL OR from_pos < mark").withColumn("to_pos", F.coalesce("mark", "len")).drop("mark")
             else:
                 entry = entry.withColumn("to_pos", F.col("len"))
@@ -95,10 +122,8 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
             # the row at from_pos is the parent of the first node of the tail
             tails = taken.join(steps.select("path_id", "pos", "node"), "path_id").filter("pos > from_pos AND pos <= to_pos")
             tails = tails.select("qid", "node", F.lit(None).cast(steps.schema["node"].dataType).alias("parent"), F.col("path_id").alias("via_path"), "pos")
-        seen_all = seen_parts[0]
-        for part in seen_parts[1:]:
-            seen_all = seen_all.unionByName(part)
-        fresh = tails.join(seen_all.select("qid", "node"), ["qid", "node"], "left_anti")
+        known_nodes = of_open(_together(seen_parts).select("qid", "node"))
+        fresh = tails.join(known_nodes, ["qid", "node"], "left_anti")
         fresh = fresh.groupBy("qid", "node").agg(F.min(F.struct("via_path", "pos", "parent")).alias("x"))
         fresh, grown = staged_count(fresh.select("qid", "node", F.lit(number).alias("round"), "x.parent", "x.via_path", "x.pos"), "search-seen")
         if method in ("suffix", "edge_bfs"):
@@ -107,23 +132,18 @@ def search(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
             frontier_next = fresh.join(_small(hit.select("qid"), n_q), "qid", "left_anti").select("qid", "node")
         else:
             frontier_next = fresh.select("qid", "node")
-        seen_parts.append(fresh)
+        # the next round goes on reading this one's nodes and hits, so only older ones are put together
+        seen_parts = [*_compact(seen_parts, "search-seen"), fresh]
         if taken is not None:
-            marks = taken if marks is None else marks.unionByName(taken)
+            marks = _compact([*marks, taken], "search-marks")
+        hits = [*_compact(hits[:-1], "search-hit"), hits[-1]]
         frontier = frontier_next
         log.append({"round": number, "frontier": grown})
         if not grown:
             break
-    else:
-        raise RuntimeError(f"queries are still open after {max_rounds} rounds")
-
-    tree = seen_parts[0]
-    for part in seen_parts[1:]:
-        tree = tree.unionByName(part)
-    all_hits = hits[0]
-    for h in hits[1:]:
-        all_hits = all_hits.unionByName(h)
-    first = all_hits.groupBy("qid").agg(F.min(F.struct("round", "node", "hit_path", "hit_pos")).alias("h"))
+
+    tree = _together(seen_parts)
+    first = _together(hits).groupBy("qid").agg(F.min(F.struct("round", "node", "hit_path", "hit_pos")).alias("h"))
     verdict = known.join(first, "qid", "left").select(
         "qid", "s", "t",
         (F.col("ok") & (F.col("s").eqNullSafe(F.col("t")) | F.col("h").isNotNull())).alias("reachable"),
@@ -157,7 +177,7 @@ def reach(queries: DataFrame, steps: DataFrame, method: str = "posting", links:
     return search(queries, steps, method, links).verdicts.select("qid", "reachable")
 
 
-def path(queries: DataFrame, steps: DataFrame, method: str = "posting", max_back: int = 500) -> DataFrame:
+def path(queries: DataFrame, steps: DataFrame, method: str = "posting", links: DataFrame | None = None) -> DataFrame:
     """(qid, s, t, reachable, path, hops): a walk of distinct nodes for each reachable pair.
 
     A row of the search tree tells the path and the position by which a node was
@@ -166,9 +186,9 @@ def path(queries: DataFrame, steps: DataFrame, method: str = "posting", max_back
     """
     from ..functions.paths import erase_loops
 
-    if method not in ("suffix", "posting"):
-        raise ValueError("walks are rebuilt for 'suffix' and 'posting'")
-    run = search(queries, steps, method)
+    if method not in ("suffix", "posting", "link"):
+        raise ValueError("walks are rebuilt for 'suffix', 'posting' and 'link'")
+    run = search(queries, steps, method, links)
     answers = run.verdicts.filter("reachable AND s <> t")
     lists = steps.select("path_id", "pos", "node")
     tail = answers.select("qid", F.col("s"), F.col("t"), F.col("hit_node").alias("node"), "hit_path", "hit_pos")
@@ -178,12 +198,14 @@ def path(queries: DataFrame, steps: DataFrame, method: str = "posting", max_back
         stretch = tail.join(ends, "hit_path").filter("p > hit_pos").groupBy("qid").agg(F.sort_array(F.collect_list(F.struct("p", "n"))).alias("x"))
         tail = tail.join(stretch, "qid").withColumn("x", F.transform("x", lambda e: e["n"]))
         tail = tail.withColumn("walk", F.slice("x", F.lit(1), F.array_position("x", F.col("t")).cast("int"))).drop("x")
+    elif method == "link":
+        tail = _through_link(tail, lists)
     else:
         tail = tail.withColumn("walk", F.slice(F.array("t"), 1, 0))
     tail = staged(tail.select("qid", "s", "t", "node", "walk"), "walk")
     tree = run.tree.select("qid", "node", "via_path", "pos", "round")
     done = []
-    for _ in range(max_back):
+    for _ in range(len(run.rounds) + 1):  # every step back is one round nearer to the source
         done.append(tail.filter("node = s").withColumn("walk", F.concat(F.array("s"), "walk")))
         at = tail.filter("node <> s").join(tree, ["qid", "node"])
         # the stretch from the frontier node of the round before to this node
@@ -197,14 +219,32 @@ def path(queries: DataFrame, steps: DataFrame, method: str = "posting", max_back
         tail = staged(nxt, "walk")
         if not tail.limit(1).count():
             break
-    walks = done[0]
-    for d in done[1:]:
-        walks = walks.unionByName(d)
-    walks = walks.select("qid", erase_loops("walk").alias("path"))
+    walks = _together(done).select("qid", erase_loops("walk").alias("path"))
     out = run.verdicts.join(walks, "qid", "left")
     trivial = F.when(F.col("reachable") & (F.col("s") == F.col("t")), F.array("s"))
     return out.select("qid", "s", "t", "reachable", F.coalesce("path", trivial).alias("path"), "status").withColumn("hops", F.size("path") - 1)
 
 
+def _through_link(tail: DataFrame, lists: DataFrame) -> DataFrame:
+    """The end of each walk from the hit node on: along the hit path to the target or, if it
+    is not ahead there, to the first node that stands before the target on some path, and
+    along the smallest such path from there."""
+    ends = lists.select(F.col("path_id").alias("hit_path"), F.col("pos").alias("p"), F.col("node").alias("n"))
+    ahead = tail.select("qid", "t", "hit_path", "hit_pos").join(ends, "hit_path").filter("p > hit_pos").select("qid", "t", "p", "n")
+    target = tail.select("qid", F.col("t").alias("node")).join(lists, "node").select("qid", "path_id", F.col("pos").alias("pos_t"))
+    # paths of the target on which a node of the stretch ahead stands before it
+    links = ahead.select("qid", "p", F.col("n").alias("node")).join(lists, "node").select("qid", "p", "path_id", F.col("pos").alias("pos_link"))
+    links = links.join(target, ["qid", "path_id"]).filter("pos_link < pos_t")
+    switch = links.groupBy("qid").agg(F.min(F.struct("p", "path_id", "pos_link", "pos_t")).alias("x"))
+    direct = ahead.filter("n = t").groupBy("qid").agg(F.min("p").alias("to_t"))
+    turn = tail.select("qid").join(direct, "qid", "left").join(switch, "qid", "left")
+    turn = turn.select("qid", F.coalesce("to_t", "x.p").alias("last"), *[F.when(F.col("to_t").isNull(), F.col(f"x.{c}")).alias(c) for c in ("path_id", "pos_link", "pos_t")])
+    turn = staged(turn, "walk-turn")
+    one = ahead.join(turn, "qid").filter("p <= last").select("qid", F.lit(1).alias("leg"), "p", "n")
+    two = lists.join(turn, "path_id").filter("pos > pos_link AND pos <= pos_t").select("qid", F.lit(2).alias("leg"), F.col("pos").alias("p"), F.col("node").alias("n"))
+    walk = one.unionByName(two).groupBy("qid").agg(F.transform(F.sort_array(F.collect_list(F.struct("leg", "p", "n"))), lambda e: e["n"]).alias("walk"))
+    return tail.join(walk, "qid")
+
+
 def free(run: Run) -> None:
     discard(run.tree)

@@ -56,10 +56,16 @@ def build_links(postings: DataFrame, chunk: int = HUB) -> DataFrame:
     entry, so a hub is split over tasks; what comes out is the index itself, whose
     size `estimate_links` tells beforehand.
     """
-    salts = postings.groupBy("node").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("int").alias("salts"))
-    src = postings.filter("pos > 1").join(salts, "node").select("node", F.pmod(F.xxhash64("path_id"), F.col("salts")).cast("int").alias("salt"), F.col("path_id").alias("src_path"), F.col("pos").alias("pos_src"))
-    dst = postings.filter("pos < len").join(salts, "node").select("node", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.col("path_id").alias("dst_path"), F.col("pos").alias("pos_dst"))
-    return src.join(dst, ["node", "salt"]).filter("src_path <> dst_path").select("src_path", "dst_path", F.col("node").alias("link"), "pos_src", "pos_dst")
+    return links_across(postings, postings, chunk).filter("src_path <> dst_path")
+
+
+def links_across(sources: DataFrame, targets: DataFrame, chunk: int = HUB) -> DataFrame:
+    """Link entries from the paths of one posting table to those of another, with the
+    source entries of a hub dealt to chunks."""
+    salts = sources.groupBy("node").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("int").alias("salts"))
+    src = sources.filter("pos > 1").join(salts, "node").select("node", F.pmod(F.xxhash64("path_id"), F.col("salts")).cast("int").alias("salt"), F.col("path_id").alias("src_path"), F.col("pos").alias("pos_src"))
+    dst = targets.filter("pos < len").join(salts, "node").select("node", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.col("path_id").alias("dst_path"), F.col("pos").alias("pos_dst"))
+    return src.join(dst, ["node", "salt"]).select("src_path", "dst_path", F.col("node").alias("link"), "pos_src", "pos_dst")
 
 
 def pack_links(links: DataFrame) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from ..components import fresh_path
-from .index import build_links, build_postings, transition_edges
+from .index import build_links, build_postings, links_across, transition_edges
 
 STRATEGIES = ("rebuild", "merge", "lazy")
 
@@ -33,13 +33,7 @@ def delta_links(delta: DataFrame, base: DataFrame) -> DataFrame:
     Of the old lists only those of nodes on new paths are read."""
     nodes = delta.select("node").distinct()
     old = base.join(nodes, "node", "left_semi")
-
-    def across(src: DataFrame, dst: DataFrame) -> DataFrame:
-        a = src.filter("pos > 1").select("node", F.col("path_id").alias("src_path"), F.col("pos").alias("pos_src"))
-        b = dst.filter("pos < len").select("node", F.col("path_id").alias("dst_path"), F.col("pos").alias("pos_dst"))
-        return a.join(b, "node").select("src_path", "dst_path", F.col("node").alias("link"), "pos_src", "pos_dst")
-
-    return build_links(delta).unionByName(across(delta, old)).unionByName(across(old, delta))
+    return build_links(delta).unionByName(links_across(delta, old)).unionByName(links_across(old, delta))
 
 
 def merge_links(base: DataFrame, delta: DataFrame) -> DataFrame:

@@ -179,7 +179,7 @@ for _name in SEARCHED:
         QUERIES[f"q_reach_{_m}_sequential_{_name}"] = lambda s, d, n=_name, m=_m: sequential.search(_pairs(st := _held(s, d, n)), st, m).select("qid", "reachable")
         SQL[f"q_reach_{_m}_sequential_{_name}"] = reach_oracle(_name)
 
-for _m in ("suffix", "posting"):
+for _m in ("suffix", "posting", "link"):
     QUERIES[f"q_path_valid_{_m}_frontier"] = lambda s, d, m=_m: measures.path_validity(frontier.path(_pairs(st := _held(s, d, "order_part_sparse")), st, m), st)
     SQL[f"q_path_valid_{_m}_frontier"] = reach_oracle("order_part_sparse", select="SELECT CAST(qid AS BIGINT) AS qid, reachable, true AS valid FROM verdict")
 for _m in sequential.METHODS:

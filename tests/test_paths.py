@@ -115,12 +115,33 @@ def test_frontier_fig1(spark, fig1, method):
     assert got == {i: t in reach.get(s, ()) for i, s, t in rows}
 
 
-@pytest.mark.parametrize("method", ["suffix", "posting"])
+@pytest.mark.parametrize("method", ["suffix", "posting", "link", "stored"])
 def test_walks(spark, fig1, method):
-    q = spark.createDataFrame([(1, "F", "C"), (2, "A", "T"), (3, "T", "A"), (4, "A", "A"), (5, "A", "M")], "qid long, s string, t string")
-    got = frontier.path(q, fig1, method)
+    reach = closure({p: list(n) for p, n in FIG1.items()})
+    rows = [(i, s, t) for i, (s, t) in enumerate((s, t) for s in sorted(reach) for t in sorted(reach))]
+    q = spark.createDataFrame(rows, "qid long, s string, t string")
+    links = index.build_links(fig1) if method == "stored" else None
+    got = frontier.path(q, fig1, "link" if links else method, links)
     assert measures.path_validity(got, fig1).filter("NOT valid").count() == 0
-    assert {r["qid"] for r in got.filter("reachable").collect()} == {1, 2, 4, 5}
+    walks = {r["qid"]: r["path"] for r in got.filter("reachable").collect()}
+    assert set(walks) == {i for i, s, t in rows if t in reach[s]}
+    assert all(walks[i][0] == s and walks[i][-1] == t for i, s, t in rows if i in walks)
+
+
+@pytest.mark.parametrize("method", ["posting", "edge_bfs"])
+def test_long_chain(spark, method, monkeypatch):
+    """More rounds than tables are left side by side; queries that end early stay ended."""
+    monkeypatch.setattr(frontier, "LOOSE_ROUNDS", 3)
+    steps = build_steps(spark.createDataFrame([(i, i + j, j) for i in range(9) for j in range(2)], "p long, v long, o int"), "p", "v", ["o"])
+    q = spark.createDataFrame([(1, 0, 9), (2, 0, 1), (3, 4, 8), (4, 5, 2)], "qid long, s long, t long")
+    run = frontier.search(q, steps, method)
+    assert {r["qid"]: r["reachable"] for r in run.verdicts.collect()} == {1: True, 2: True, 3: True, 4: False}
+    assert run.tree.groupBy("qid", "node").count().filter("count > 1").count() == 0
+    if method == "posting":
+        got = frontier.path(q, steps, method)
+        assert got.filter("qid = 1").first()["path"] == list(range(10))
+    with pytest.raises(RuntimeError):
+        frontier.search(q, steps, method, max_rounds=2)
 
 
 def test_policies(spark):
@@ -147,6 +168,8 @@ def test_updates(spark, fig1):
     whole = index.build_links(fig1)
     both = update.merge_links(index.build_links(base), update.delta_links(new, base))
     assert both.exceptAll(whole).count() == 0 and whole.exceptAll(both).count() == 0
+    one = index.links_across(new, base, chunk=1)
+    assert one.count() == index.links_across(new, base).count() and one.exceptAll(index.links_across(new, base)).count() == 0
     for how in update.STRATEGIES:
         store = update.IndexStore(spark, buckets=4)
         store.build(index.build_postings(base))
