@@ -94,3 +94,62 @@ def weak_components(edges: DataFrame, u: str = "u", v: str = "v", max_rounds: in
     roots = labels.select("component").distinct().selectExpr("component node", "component")
     alone = isolated.join(labels.select("node").unionByName(roots.select("node")), "node", "left_anti")
     return labels.unionByName(roots).unionByName(alone.selectExpr("node", "node component"))
+
+
+def _settled(spread, start: DataFrame, name: str) -> DataFrame:
+    """The fixed point of (node, value) under a function that only lowers values: until a
+    round changes no row. `spread` gives (node, value) proposals."""
+    now, changed = staged(start, name), 1
+    while changed:
+        seen = Observation()
+        best = now.unionByName(spread(now)).groupBy("node").agg(F.min("value").alias("value"))
+        both = best.join(now.withColumnRenamed("value", "old"), "node")
+        new = staged(both.observe(seen, F.sum((F.col("value") < F.col("old")).cast("long")).alias("n")).select("node", "value"), name)
+        changed = int(seen.get["n"] or 0)
+        discard(now)
+        now = new
+    return now
+
+
+def strong_components(edges: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
+    """(u, v) -> (node, scc): one id, the smallest node, for every strong component.
+
+    Nodes without an edge in or out are components of their own and are taken off first,
+    again and again. Then every node takes the least id among those that reach it, as its
+    colour; what reaches the node a colour is named for, within the colour, is that node's
+    component. Rounds follow the longest chain; the driver sees counts only. Null ends are
+    ignored, loops and repeated edges do no harm.
+    """
+    pairs = edges.filter(F.col(u).isNotNull() & F.col(v).isNotNull()).select(F.col(u).alias("u"), F.col(v).alias("v"))
+    nodes = staged(pairs.select(F.col("u").alias("node")).unionByName(pairs.select(F.col("v").alias("node"))).distinct(), "scc")
+    left, n = staged_count(pairs.filter("u <> v").distinct(), "scc")
+    done: list[DataFrame] = []
+    while n:
+        while n:  # a node that stays has edges both ways
+            stay = left.select(F.col("u").alias("node")).intersect(left.select(F.col("v").alias("node")))
+            kept, m = staged_count(left.join(stay.withColumnRenamed("node", "u"), "u", "left_semi").join(stay.withColumnRenamed("node", "v"), "v", "left_semi"), "scc")
+            discard(left)
+            same, left, n = m == n, kept, m
+            if same:
+                break
+        if not n:
+            break
+        here = left.select(F.col("u").alias("node")).distinct()
+        colour = _settled(lambda now: left.join(now.withColumnRenamed("node", "u"), "u").select(F.col("v").alias("node"), "value"), here.select("node", F.col("node").alias("value")), "scc")
+        of = lambda c: colour.select(F.col("node").alias(c), F.col("value").alias(f"c{c}"))
+        inside = staged(left.join(of("u"), "u").join(of("v"), "v").filter("cu = cv").select("u", "v"), "scc")
+        # 0: reaches the node of its colour
+        back = _settled(lambda now: inside.join(now.withColumnRenamed("node", "v"), "v").select(F.col("u").alias("node"), "value"), colour.select("node", (F.col("node") != F.col("value")).cast("int").alias("value")), "scc")
+        found = staged(colour.join(back.filter("value = 0").select("node"), "node", "left_semi").select("node", F.col("value").alias("scc")), "scc")
+        done.append(found)
+        gone = found.select("node")
+        rest, n = staged_count(left.join(gone.withColumnRenamed("node", "u"), "u", "left_anti").join(gone.withColumnRenamed("node", "v"), "v", "left_anti"), "scc")
+        for table in (left, colour, inside, back):
+            discard(table)
+        left = rest
+    if not done:
+        return nodes.select("node", F.col("node").alias("scc"))
+    whole = done[0]
+    for part in done[1:]:
+        whole = whole.unionByName(part)
+    return nodes.join(whole, "node", "left").select("node", F.coalesce("scc", "node").alias("scc"))

@@ -1,16 +1,16 @@
 """What the path searches are compared with: closures, labellings, SQL recursion.
 
-The edge searches are methods of the two engines ("edge_dfs", "edge_bfs"). Labellings
-are reference implementations for graphs that a machine holds; they check the size
-first and refuse larger ones.
+The edge searches are methods of the two engines ("edge_dfs", "edge_bfs"). Hub and interval
+labels are reference implementations for graphs that a machine holds; they check the size
+first and refuse larger ones. `level_labels` has no such bound.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from ..components import discard, staged
+from ..components import discard, staged, strong_components
 
 MAX_LABEL_EDGES = 500_000
 
@@ -143,6 +143,28 @@ def interval_labels(edges: DataFrame) -> DataFrame:
     return edges.sparkSession.createDataFrame(rows, f"node {node}, scc int, level int, low int, rank int")
 
 
+def level_labels(edges: DataFrame) -> DataFrame:
+    """Labels as `interval_labels` gives, made by joins and aggregates on graphs of any size:
+    (node, scc, level, low, rank). Level is the longest way down the condensed graph, low the
+    least hash among the components that can be reached (what v reaches, u reaches too, so
+    u's low is not above v's); rank says nothing here."""
+    of = staged(strong_components(edges), "labels")
+    ends = lambda c, n: of.select(F.col("node").alias(c), F.col("scc").alias(n))
+    down = staged(edges.join(ends("u", "a"), "u").join(ends("v", "b"), "v").filter("a <> b").select("a", "b").distinct(), "labels")
+    now = staged(of.select("scc").distinct().select("scc", F.lit(0).alias("level"), F.xxhash64("scc").alias("low")), "labels")
+    changed = 1
+    while changed:  # as often as the condensed graph is deep
+        seen = Observation()
+        below = down.join(now.withColumnRenamed("scc", "b"), "b").groupBy("a").agg((F.max("level") + 1).alias("l"), F.min("low").alias("m")).withColumnRenamed("a", "scc")
+        new = now.join(below, "scc", "left").select("scc", F.greatest("level", "l").alias("level"), F.least("low", "m").alias("low"), F.col("level").alias("was"), F.col("low").alias("before"))
+        moved = F.sum(((F.col("level") != F.col("was")) | (F.col("low") != F.col("before"))).cast("long")).alias("n")
+        new = staged(new.observe(seen, moved).drop("was", "before"), "labels")
+        changed = int(seen.get["n"] or 0)
+        discard(now)
+        now = new
+    return of.join(now, "scc").select("node", "scc", "level", "low", F.lit(0).alias("rank"))
+
+
 def reach_intervals(queries: DataFrame, labels: DataFrame, steps: DataFrame) -> DataFrame:
     """(qid, reachable): labels refute or confirm, the posting search decides the rest."""
     from .frontier import reach

@@ -40,6 +40,21 @@ def merge_links(base: DataFrame, delta: DataFrame) -> DataFrame:
     return base.unionByName(delta)
 
 
+def merge_packed(base: DataFrame, delta: DataFrame, key: str = "node") -> DataFrame:
+    """Packed lists (key, entries) of an index and of its delta, merged list by list. A list
+    is one row here, as in the packed form itself; the long form has no such bound."""
+    kind = base.schema
+
+    def one(_, a, b):
+        import pandas as pd
+
+        rows = [dict(e) if isinstance(e, dict) else e.asDict() for part in (a, b) for entries in part["entries"] for e in entries]
+        of = (a if len(a) else b)[key].iloc[0]
+        return pd.DataFrame({key: [of], "entries": [sorted(rows, key=lambda e: tuple(e.values()))]})
+
+    return base.groupBy(key).cogroup(delta.groupBy(key)).applyInPandas(one, kind)
+
+
 def delta_edges(new_steps: DataFrame) -> DataFrame:
     """Transitions of new paths, repeats and known ones included: they go at the merge."""
     return transition_edges(new_steps, keep_multiplicity=True).select("u", "v")
@@ -67,14 +82,15 @@ class LayeredIndex:
 
 
 class IndexStore:
-    """A posting index in the shared folder, in buckets by node, and a manifest that says
-    which version of each bucket is live, which deltas wait, and which batches are in. A
+    """An index in the shared folder, in buckets by its key (postings by node, links by source
+    path), and a manifest that says which version of each bucket is live, which deltas wait,
+    and which batches are in. A
     merge writes new versions of the touched buckets only and then one new manifest;
     readers of the old one are not disturbed. The manifest is a numbered JSON file that is
     renamed into place, so another session opens what the last complete one says."""
 
-    def __init__(self, spark: SparkSession, path: str | None = None, buckets: int = 64):
-        self.spark, self.buckets = spark, buckets
+    def __init__(self, spark: SparkSession, path: str | None = None, buckets: int = 64, key: str = "node"):
+        self.spark, self.buckets, self.key = spark, buckets, key
         self.path = path or fresh_path(spark, "index")
         self.manifest: dict[int, str] = {}
         self.waiting: list[str] = []  # folders of deltas
@@ -90,7 +106,7 @@ class IndexStore:
         """Write the next manifest."""
         files, make, at = self._files()
         self.version += 1
-        state = {"buckets": self.buckets, "schema": self._schema.json(), "manifest": sorted(self.manifest.items()), "waiting": self.waiting, "batches": sorted(self.batches)}
+        state = {"buckets": self.buckets, "key": self.key, "schema": self._schema.json(), "manifest": sorted(self.manifest.items()), "waiting": self.waiting, "batches": sorted(self.batches)}
         draft = make(f"{at}/.{self.version}")
         out = files.create(draft, True)
         out.write(bytearray(json.dumps(state).encode()))
@@ -106,7 +122,7 @@ class IndexStore:
         names = [f.getPath().getName() for f in files.listStatus(make(at))]
         store.version = max(int(n[:-5]) for n in names if n.endswith(".json"))
         state = json.loads(spark.read.text(f"{at}/{store.version}.json", wholetext=True).first()[0])
-        store.buckets, store._schema = state["buckets"], StructType.fromJson(json.loads(state["schema"]))
+        store.buckets, store.key, store._schema = state["buckets"], state["key"], StructType.fromJson(json.loads(state["schema"]))
         store.manifest, store.waiting, store.batches = {int(b): p for b, p in state["manifest"]}, state["waiting"], set(state["batches"])
         return store
 
@@ -114,12 +130,16 @@ class IndexStore:
     def pending(self) -> list[DataFrame]:
         return [self.spark.read.schema(self._schema).parquet(p) for p in self.waiting]
 
-    def _bucketed(self, postings: DataFrame) -> DataFrame:
-        return postings.withColumn("bucket", F.pmod(F.xxhash64("node"), F.lit(self.buckets)).cast("int"))
+    def _bucketed(self, rows: DataFrame) -> DataFrame:
+        return rows.withColumn("bucket", F.pmod(F.xxhash64(self.key), F.lit(self.buckets)).cast("int"))
+
+    def _buckets_of(self, keys: DataFrame) -> set[int]:
+        """Buckets of the keys in a one-column table: at most `buckets` numbers."""
+        return {r[0] for r in self._bucketed(keys.select(F.col(keys.columns[0]).alias(self.key))).select("bucket").distinct().collect()}
 
     def _write(self, rows: DataFrame, version: str) -> set[int]:
         out = f"{self.path}/{version}"
-        rows.repartition("bucket").sortWithinPartitions("bucket", "node", "path_id").write.partitionBy("bucket").parquet(out)
+        rows.repartition("bucket").sortWithinPartitions("bucket", self.key, *[c for c in self._schema.names if c != self.key]).write.partitionBy("bucket").parquet(out)
         touched = {r[0] for r in self.spark.read.schema(rows.schema).parquet(out).select("bucket").distinct().collect()}  # at most `buckets` numbers
         self.manifest |= {b: f"{out}/bucket={b}" for b in touched}
         return touched
@@ -141,6 +161,16 @@ class IndexStore:
             out = out.unionByName(d)
         return out
 
+    def lists_of(self, keys: DataFrame) -> DataFrame:
+        """Entries of the keys in a one-column table. Of the base only the buckets of these
+        keys are read; in them, sorted by key, statistics of row groups leave most out."""
+        keys = keys.select(F.col(keys.columns[0]).alias(self.key)).distinct()
+        live = [self.manifest[b] for b in sorted(self._buckets_of(keys) & set(self.manifest))]
+        out = self.spark.read.schema(self._schema).parquet(*live) if live else self.spark.createDataFrame([], self._schema)
+        for d in self.pending:
+            out = out.unionByName(d)
+        return out.join(keys, self.key, "left_semi").select(*self._schema.names)
+
     def add(self, postings: DataFrame, batch: int | None = None) -> bool:
         """Write a delta beside the index; a batch number that is in already adds nothing."""
         if batch is not None and batch in self.batches:
@@ -177,16 +207,16 @@ class IndexStore:
 
 
 def maintain(store: IndexStore, new_postings: DataFrame, strategy: str = "merge", asked: DataFrame | None = None) -> DataFrame:
-    """Add new posting entries by a strategy and give the index to read.
+    """Add new posting (or link) entries by a strategy and give the index to read.
 
     rebuild: write all lists anew. merge: rewrite the touched buckets. lazy: leave the
-    entries beside the index; only buckets of the nodes in `asked` are merged.
+    entries beside the index; only buckets of the keys in `asked` are merged.
     """
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy is one of {STRATEGIES}")
     if strategy == "rebuild":
         everything = store.read().unionByName(new_postings)
-        fresh = IndexStore(store.spark, buckets=store.buckets)
+        fresh = IndexStore(store.spark, buckets=store.buckets, key=store.key)
         fresh.build(everything)
         store.manifest, store.waiting = fresh.manifest, []
         store.commit()
@@ -195,6 +225,5 @@ def maintain(store: IndexStore, new_postings: DataFrame, strategy: str = "merge"
     if strategy == "merge":
         store.merge()
     elif asked is not None:
-        hot = {r[0] for r in store._bucketed(asked.select(F.col(asked.columns[0]).alias("node"))).select("bucket").distinct().collect()}
-        store.merge(hot)
+        store.merge(store._buckets_of(asked))
     return store.read()

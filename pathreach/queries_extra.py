@@ -6,11 +6,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .components import staged
-from .operators import frontier, index, sequential
+from .components import staged, strong_components
+from .model import paths_of
+from .operators import baselines, frontier, index, sequential, update
 from .plans import measures, workloads
 from .queries import LINKS, QUERIES, SQL, _held, _pairs, on, pairs_sql, query, reach_oracle
+from .sources import tables
+from .sources.recipes import duck_steps
 from .sources.tables import collection, load_table
+from .streaming import sessions
 
 #: Query pairs of a setting in the published experiments.
 MANY = 5000
@@ -207,8 +211,111 @@ def _(s, d):
 
 @query("q_fn_array_more", on("order_part", " SELECT path_id, len AS n, max(node) FILTER (pos = len) AS last_node, sum(node) AS total, bool_or(node % 5 = 0) AS some, bool_and(node > 3) AS every, count(*) FILTER (node % 3 = 0) AS thirds FROM steps GROUP BY path_id, len").replace("sum(node) AS total", "CAST(sum(node) AS BIGINT) AS total"))
 def _(s, d):
-    from .model import paths_of
-
     a = F.col("nodes")
     total = F.aggregate(a, F.lit(0).cast("long"), lambda x, y: x + y)
     return paths_of(collection(s, d, "order_part")).select("path_id", F.size(a).alias("n"), F.element_at(F.reverse(a), 1).alias("last_node"), total.alias("total"), F.exists(a, lambda x: x % 5 == 0).alias("some"), F.forall(a, lambda x: x > 3).alias("every"), F.size(F.filter(a, lambda x: x % 3 == 0)).cast("long").alias("thirds"))
+
+
+# --- stored indexes: links by source path, lists of the keys asked for
+
+
+def _layers(s, d, percent: int = 10) -> tuple[DataFrame, DataFrame]:
+    return workloads.update_split(_held(s, d, "order_part_sparse").withColumn("path_id", F.floor(F.col("path_id") / 20)), percent)
+
+
+def _link_store(s, base: DataFrame) -> update.IndexStore:
+    store = update.IndexStore(s, buckets=8, key="src_path")
+    store.build(index.build_links(index.build_postings(base)))
+    return store
+
+
+for _st in update.STRATEGIES:
+
+    @query(f"q_maintain_links_{_st}", on("order_part_sparse", f", {LINKS} SELECT * FROM links"))
+    def _(s, d, st=_st):
+        base, new = _layers(s, d)
+        asked = new.agg(F.min("path_id").alias("src_path")) if st == "lazy" else None
+        got = update.maintain(_link_store(s, base), update.delta_links(index.build_postings(new), index.build_postings(base)), st, asked)
+        return got.withColumn("src_path", F.col("src_path") * 20).withColumn("dst_path", F.col("dst_path") * 20)
+
+
+@query("q_layered_link", reach_oracle("order_part_sparse"))
+def _(s, d):
+    """Stored links and the delta beside them, searched as one before any merge."""
+    base, new = _layers(s, d)
+    store = _link_store(s, base)
+    store.add(update.delta_links(index.build_postings(new), index.build_postings(base)))
+    steps = base.unionByName(new)
+    return frontier.reach(_pairs(steps), steps, "link", store.read()).select("qid", "reachable")
+
+
+@query("q_stored_lists", on("order_part", " SELECT node, path_id, pos, len FROM steps WHERE node IN (SELECT p_partkey FROM part WHERE p_size = 7)"))
+def _(s, d):
+    """As q_posting_lookup, from a written index: buckets of other nodes are not read."""
+    base, new = workloads.update_split(_held(s, d, "order_part"), 1)
+    store = update.IndexStore(s)
+    store.build(index.build_postings(base))
+    store.add(index.build_postings(new))
+    return store.lists_of(load_table(s, d, "part", ["p_partkey", "p_size"]).filter("p_size = 7").select("p_partkey"))
+
+
+@query("q_postings_cogrouped", on("order_part", " SELECT node, string_agg(path_id || ':' || pos, ',' ORDER BY path_id) AS entries FROM steps GROUP BY node"))
+def _(s, d):
+    base, new = (index.pack_postings(index.build_postings(x)) for x in workloads.update_split(_held(s, d, "order_part"), 5))
+    one = lambda e: F.concat_ws(":", e["path_id"].cast("string"), e["pos"].cast("string"))
+    return update.merge_packed(base, new).select("node", F.array_join(F.transform("entries", one), ",").alias("entries"))
+
+
+# --- strong components and labels on graphs of any size
+
+
+for _name in ("fig1", "geo_tree"):
+    QUERIES[f"q_strong_components_{_name}"] = lambda s, d, n=_name: strong_components(index.transition_edges(_held(s, d, n)))
+    SQL[f"q_strong_components_{_name}"] = on(
+        _name,
+        ", n AS (SELECT u AS x FROM edges UNION SELECT v FROM edges), c(a, b) AS (SELECT x, x FROM n UNION SELECT c.a, e.v FROM c JOIN edges e ON e.u = c.b) SELECT c.a AS node, min(c.b) AS scc FROM c JOIN c k ON k.a = c.b AND k.b = c.a GROUP BY c.a",
+        True,
+    )
+
+for _name in ("fig1", "page_links"):
+
+    @query(f"q_reach_levels_{_name}", reach_oracle(_name))
+    def _(s, d, n=_name):
+        steps = _held(s, d, n)
+        every = steps.select(F.col("node").alias("u"), F.col("node").alias("v")).distinct()
+        return baselines.reach_intervals(_pairs(steps), baselines.level_labels(index.transition_edges(steps).unionByName(every)), steps)
+
+
+# --- sources as functions, joins of events
+
+
+def _source(name: str, like: str):
+    return query(name, f"SELECT path_id, pos, node, len FROM ({duck_steps(like)})")
+
+
+@_source("q_paths_from_arrays", "order_part")
+def _(s, d):
+    return tables.paths_from_arrays(paths_of(collection(s, d, "order_part")), "path_id", "nodes")
+
+
+@_source("q_paths_from_pages", "page_links")
+def _(s, d):
+    return tables.paths_from_pages(load_table(s, d, "pages", ["page_id", "html"]))
+
+
+@_source("q_paths_from_events", "user_k")
+def _(s, d):
+    steps = tables.paths_from_events(load_table(s, d, "events", ["user_id", "ts", "event_id", "props"]))
+    return steps.withColumn("node", F.col("node").cast("long"))
+
+
+@query("q_click_then_purchase", "SELECT a.user_id, a.event_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+def _(s, d):
+    events = load_table(s, d, "events", ["user_id", "event_id", "event_type", "ts"]).withColumn("ts", F.col("ts").cast("timestamp"))
+    return sessions.followed_by(events, "click", "purchase")
+
+
+@query("q_events_on_listed_nodes", "SELECT event_id FROM events WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) IN (SELECT p_partkey FROM part WHERE p_size = 7)")
+def _(s, d):
+    listed = load_table(s, d, "part", ["p_partkey", "p_size"]).filter("p_size = 7").select("p_partkey")
+    return sessions.on_listed_nodes(load_table(s, d, "events", ["event_id", "props"]), listed).select("event_id")

@@ -56,6 +56,15 @@ def write_pathlines(steps: DataFrame, path: str, sep: str = ",") -> None:
     paths_of(steps).select(F.concat_ws(sep, F.col("path_id").cast("string"), F.array_join(F.transform("nodes", lambda x: x.cast("string")), sep)).alias("value")).write.text(path)
 
 
+def write_answers(answers: DataFrame, path: str, fmt: str = "parquet") -> None:
+    """Answers with a walk in `path`; formats without lists get it as 'a,b,c'."""
+    if fmt in ("csv", "text"):
+        from ..functions.paths import render_path
+
+        answers = answers.withColumn("path", render_path("path"))
+    answers.write.format(fmt).option("header", "true").save(path)
+
+
 STEP_SCHEMA = "path_id long, pos int, node string, len int"
 
 

@@ -36,6 +36,27 @@ def unique_events(events: DataFrame, late: str = "1 hour") -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def on_listed_nodes(events: DataFrame, listed: DataFrame) -> DataFrame:
+    """Events whose node is in a stored one-column table, which is read anew each batch."""
+    node = F.get_json_object("props", "$.k").cast("long")
+    return events.withColumn("node", node).join(listed.select(F.col(listed.columns[0]).cast("long").alias("node")).distinct(), "node", "left_semi")
+
+
+def followed_by(events: DataFrame, first: str, then: str, within: str = "1 hour", late: str = "1 hour") -> DataFrame:
+    """(user_id, event_id, next_id): an event of one type and each event of another that its
+    user has at that time or up to `within` later. State is held for `within` and the delay."""
+    seen = events.withWatermark("ts", late) if events.isStreaming else events
+    a = seen.filter(F.col("event_type") == first).select("user_id", "event_id", F.col("ts").alias("at"))
+    b = seen.filter(F.col("event_type") == then).select(F.col("user_id").alias("who"), F.col("event_id").alias("next_id"), F.col("ts").alias("next_at"))
+    met = a.join(b, F.expr(f"user_id = who AND next_at >= at AND next_at <= at + INTERVAL {within}"))
+    return met.select("user_id", "event_id", "next_id")
+
+
+def late_rows(query) -> int:
+    """Rows that a finished query dropped because its watermark had passed them."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def maintain_stream(events: DataFrame, store: IndexStore, checkpoint: str, merge_every: int = 4):
     """Build paths from finished sessions and keep a posting index up to date.
 
@@ -50,8 +71,10 @@ def maintain_stream(events: DataFrame, store: IndexStore, checkpoint: str, merge
 
     def batch(df: DataFrame, number: int) -> None:
         rows = df.select(path_id.alias("path_id"), F.posexplode("nodes").alias("o", "node"))
-        if store.add(build_postings(build_steps(rows, "path_id", "node", ["o"])), number) and number % merge_every == merge_every - 1:
+        new = build_postings(build_steps(rows, "path_id", "node", ["o"]))
+        if not store.add(new, number):
+            new.write.format("noop").mode("overwrite").save()  # the state commits only if all rows were read
+        elif number % merge_every == merge_every - 1:
             store.merge()
 
     return session_paths(events).writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-

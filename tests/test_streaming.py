@@ -43,6 +43,11 @@ def test_index_from_stream(spark, tmp_path):
     assert again.batches and {tuple(r) for r in again.read().collect()} == {tuple(r) for r in store.read().collect()}
     assert not again.add(store.read(), min(again.batches)) and len(again.read().collect()) == len(store.read().collect())
 
+    # a restart that lost the commit of its batches sends them again
+    before = sorted(map(tuple, again.read().collect()))
+    sessions.maintain_stream(sessions.stream_events(spark, f"{tmp_path}/in/*"), again, str(tmp_path / "ck2"), merge_every=2).awaitTermination()
+    assert sorted(map(tuple, again.read().collect())) == before
+
 
 def test_windows(spark, tmp_path):
     batch = events(spark, f"{tmp_path}/in")
