@@ -116,7 +116,8 @@ def _mix(slim: DataFrame, weights: Sequence[float], total_share: float, max_repe
         .withColumn("u", u)
     )
     need = rows.groupBy("source").agg(F.sum(F.col("lam") * F.col("size")).alias("need"), F.sum("lam").alias("lam_sum"), F.count(F.lit(1)).alias("n"))
-    need = need.select("source", "need", (F.col("lam_sum") / F.col("n")).alias("mean"))
+    # tables of one row a source are written, lest each step's plan hold all steps before it twice
+    need = staged(need.select("source", "need", (F.col("lam_sum") / F.col("n")).alias("mean")), "mix-need")
     rows = _with_sources(rows, need, small)
     # random odds over inclusion odds; the source's mean odds only spread the ranks evenly over (0, 1)
     odds = (F.col("u") / (1 - F.col("u"))) / (F.col("lam") / (1 - F.col("lam"))) * (F.col("mean") / (1 - F.col("mean")))
@@ -127,12 +128,12 @@ def _mix(slim: DataFrame, weights: Sequence[float], total_share: float, max_repe
         .withColumn("b2", F.floor(F.col("rank") * BINS * BINS) % BINS)
         .withColumn("b3", F.pmod(F.xxhash64(F.lit(seed + 1), "row"), F.lit(BINS)))
     )
-    first = _crossing(rows.filter(live), "b1", "need")
+    first = staged(_crossing(rows.filter(live), "b1", "need"), "mix-bins")
     rows = _with_sources(rows, first, small)
-    second = _crossing(rows.filter(live & (F.col("b1") == F.col("b1_x"))), "b2", "b1_need")
+    second = staged(_crossing(rows.filter(live & (F.col("b1") == F.col("b1_x"))), "b2", "b1_need"), "mix-bins")
     rows = _with_sources(rows, second, small)
 
-    third = _crossing(rows.filter(live & (F.col("b1") == F.col("b1_x")) & (F.col("b2") == F.col("b2_x"))), "b3", "b2_need")
+    third = staged(_crossing(rows.filter(live & (F.col("b1") == F.col("b1_x")) & (F.col("b2") == F.col("b2_x"))), "b3", "b2_need"), "mix-bins")
     rows = _with_sources(rows, third, small)
 
     levels = ("b1", "b2", "b3")
