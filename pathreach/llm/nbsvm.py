@@ -160,7 +160,9 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", per_class: i
     that is bounded by `per_class` (about)."""
     sample = training_sample(docs, labels, label, per_class).select(F.col("doc_id").cast("long"), "text", "label", "weight")
     got = sample.mapInArrow(_bins, "doc_id long, bins array<int>, label int, weight double").toArrow().sort_by([("doc_id", "ascending"), ("label", "ascending")])
-    rows = [np.asarray(r, np.int32) for r in got.column("bins").to_pylist()]
+    lists = got.column("bins").combine_chunks()  # rows are views of one array
+    values, ends = lists.values.to_numpy(), lists.offsets.to_numpy()
+    rows = [values[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
     return train(rows, got.column("label").to_numpy().astype(float), got.column("weight").to_numpy(), all_counts(docs, labels, label))
 
 
