@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..components import discard, fresh_path, shared_dir, staged  # noqa: F401
+from ..components import LARGE_ROWS, discard, fresh_path, shared_dir, staged  # noqa: F401
 
 #: The white space of the contracts: space and U+0009 to U+000D.
 WORD = r"[^\x20\x09-\x0D]+"

@@ -287,3 +287,26 @@ def test_rarer_words_choose_by_their_neighbours(spark):
     m = fitted.model
     assert set(got) == {b"xing", b"ying"} and got[b"xing"][0] == got[b"ying"][0] == 12
     assert got[b"xing"][1] != got[b"ying"][1] and len({m.cls[m.frequent[w.encode()]] for w in left}) >= 1
+
+
+def test_brown_numbers_are_stored_in_small_row_groups(spark, tmp_path):
+    """Readers decode up to 4,096 rows of a row group at once, so no group holds many chunks."""
+    import glob
+
+    import pyarrow.parquet as pq
+
+    from pathreach.components import LARGE_ROWS, staged
+
+    big = spark.range(0, 24, 1, 1).selectExpr("id", "cast(array_join(transform(sequence(1, 60000), x -> hex(xxhash64(id, x))), ' ') as binary) AS seq")
+    groups = []
+    for f in glob.glob(f"{staged(big, 'lm-test', LARGE_ROWS)._staged_at.removeprefix('file://')}/*.parquet"):
+        meta = pq.ParquetFile(f).metadata
+        groups += [meta.row_group(i).num_rows for i in range(meta.num_row_groups)]
+    assert sum(groups) == 24 and max(groups) <= 16
+    rng = random.Random(1)
+    texts = spark.createDataFrame([(i, " ".join(f"{rng.random():.12f}" for _ in range(400_000))) for i in range(4)], "doc_id long, text string").coalesce(1)
+    encoded = brown_lm._encoded(texts, F.lit(True), {})
+    for f in glob.glob(f"{encoded._staged_at.removeprefix('file://')}/*.parquet"):
+        meta = pq.ParquetFile(f).metadata
+        assert meta.num_rows < 2 or meta.num_row_groups > 1
+    assert encoded.select(F.explode("size").alias("n")).agg(F.sum("n")).first()[0] == 4 * 400_001
