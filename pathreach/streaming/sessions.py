@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..model import build_steps
@@ -78,3 +78,19 @@ def maintain_stream(events: DataFrame, store: IndexStore, checkpoint: str, merge
             store.merge()
 
     return session_paths(events).writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def overlaps(spans: DataFrame) -> DataFrame:
+    """(day, user_id, others): with how many spans of other users each span (user_id, day, a, b)
+    of a day meets; a user has one a day, and spans that meet none give no row.
+
+    Those of the day that have begun by the span's end, less those that have ended before its
+    beginning, less the span itself: two running counts over the sorted ends, not pairs.
+    """
+    known = spans.filter("user_id IS NOT NULL AND day IS NOT NULL AND a IS NOT NULL")
+    # at one second beginnings stand before ends
+    ends = [known.select("day", "user_id", F.col(t).alias("t"), F.lit(kind).alias("kind")) for kind, t in enumerate("ab")]
+    over = Window.partitionBy("day").orderBy("t", "kind").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    begun, ended = (F.sum((F.col("kind") == kind).cast("long")).over(over) for kind in (0, 1))
+    met = ends[0].unionByName(ends[1]).select("day", "user_id", F.when(F.col("kind") == 1, begun).otherwise(-ended).alias("n"))
+    return met.groupBy("day", "user_id").agg((F.sum("n") - 1).alias("others")).filter("others > 0")
