@@ -254,3 +254,40 @@ def test_long_lines_keep_all_words(spark, tmp_path):
     for r in tables.collection(spark, str(tmp_path), "doc_words").orderBy("path_id", "pos").collect():
         got.setdefault(r["path_id"], []).append(r["node"])
     assert got == {700000: ["short", "line"], 700001: long, 700003: long[:70]}
+
+
+def test_sums_over_reached_sets_equal_the_steps():
+    """What is counted as a whole is what the search does step by step (`trace` asks for steps)."""
+    rng = random.Random(8)
+    for case in range(30):
+        n = rng.choice([4, 12, 40])
+        snap = sequential.Snapshot.of({p: rng.sample(range(n), rng.randint(1, min(n, 7))) for p in range(rng.choice([2, 9, 30]))})
+        names = snap.names.to_pylist()
+        for m in sequential.METHODS:
+            for _ in range(20):
+                s, t, page = rng.choice(names), rng.choice(names), rng.choice([64, 4096])
+                a, b = sequential.run_one(snap, s, t, m, page), sequential.run_one(snap, s, t, m, page, trace=[])
+                assert (a.walk, a.popped, a.enqueued, vars(a.cost)) == (b.walk, b.popped, b.enqueued, vars(b.cost)), (case, m, s, t)
+
+
+@pytest.mark.parametrize("method", sequential.METHODS)
+def test_a_node_on_very_many_paths_lists_no_links(method):
+    """5,000 paths through one node have 25 million link entries, which are counted only."""
+    snap = sequential.Snapshot.of({p: [10 * p + 1, 0, 10 * p + 2] for p in range(5000)} | {9000: [99991, 99992]})
+    found, missed = sequential.run_one(snap, 1, 49992, method), sequential.run_one(snap, 1, 99992, method)
+    assert found.walk == [1, 0, 49992] and missed.walk is None and missed.popped == 5002
+    assert len(sequential.without_loops(list(range(100_000)))) == 100_000
+
+
+def test_spans_of_a_day_that_meet(spark):
+    from pathreach.streaming import sessions
+
+    rng = random.Random(2)
+    rows = [(u, d, a, a + rng.choice([0, 1, 5, 40])) for u in range(40) for d in range(3) for a in [rng.randrange(60)]]
+    rows += [(None, 1, 0, 90), (7, None, 0, 90)]
+    got = {(r["day"], r["user_id"]): r["others"] for r in sessions.overlaps(spark.createDataFrame(rows, "user_id long, day long, a long, b long")).collect()}
+    want = {}
+    for u, d, a, b in rows[:-2]:
+        n = sum(v != u and e == d and x <= b and a <= y for v, e, x, y in rows[:-2])
+        want |= {(d, u): n} if n else {}
+    assert got == want
