@@ -291,3 +291,20 @@ def test_spans_of_a_day_that_meet(spark):
         n = sum(v != u and e == d and x <= b and a <= y for v, e, x, y in rows[:-2])
         want |= {(d, u): n} if n else {}
     assert got == want
+
+
+@pytest.mark.parametrize("name", ["q_edges_fig1", "q_adjacency_fig1", "q_degrees_fig1", "q_answer_steps", "q_fig1_trace_link", "q_fig1_visited_link"])
+def test_shown_structures_read_a_given_table(spark, name):
+    from pathreach.queries import QUERIES, SQL
+
+    assert QUERIES[name](spark, "/root/testdata/sf0.001").count() > 0
+    assert ("FROM part" if "fig1_" not in name else "FROM nation") in SQL[name]
+
+
+@pytest.mark.parametrize(("method", "total"), [("edge_dfs", (260, 4669, 5099)), ("posting", (260, 3513, 4065)), ("link", (260, 2788, 2868))])
+def test_totals_over_the_nations_step_by_step(method, total):
+    paths = {r: [f"NATION_{k}" for k in range(r, 25, 5)] for r in range(5)} | {10 + g: [f"NATION_{k}" for k in range(5 * g + 4, 5 * g - 1, -1)] for g in range(5)}
+    snap = sequential.Snapshot.of(paths | {20: [f"NATION_{k}" for k in (24, 18, 12, 6, 0)]})
+    names = snap.names.to_pylist()
+    got = [sequential.run_one(snap, s, t, method, trace=[]) for s in names for t in names]
+    assert (sum(a.walk is not None for a in got), sum(a.popped for a in got), sum(a.enqueued for a in got)) == total
