@@ -308,3 +308,12 @@ def test_totals_over_the_nations_step_by_step(method, total):
     names = snap.names.to_pylist()
     got = [sequential.run_one(snap, s, t, method, trace=[]) for s in names for t in names]
     assert (sum(a.walk is not None for a in got), sum(a.popped for a in got), sum(a.enqueued for a in got)) == total
+
+
+def test_interval_labels_of_many_edges(spark, monkeypatch):
+    chain = spark.range(600_000).selectExpr("id AS u", "id + 1 AS v").unionByName(spark.createDataFrame([(10, 4), (5, 5)], "u long, v long"))
+    got = baselines.interval_labels(chain).groupBy("scc").count().groupBy("count").count().collect()
+    assert {r[0]: r[1] for r in got} == {1: 600_001 - 7, 7: 1}
+    monkeypatch.setattr(baselines, "MAX_INTERVAL_EDGES", 1)
+    loop = spark.createDataFrame([(1, 2), (2, 1), (2, 3)], "u long, v long")
+    assert sorted(r[0] for r in baselines.interval_labels(loop).groupBy("scc").count().select("count").collect()) == [1, 2]
