@@ -317,3 +317,37 @@ def test_interval_labels_of_many_edges(spark, monkeypatch):
     monkeypatch.setattr(baselines, "MAX_INTERVAL_EDGES", 1)
     loop = spark.createDataFrame([(1, 2), (2, 1), (2, 3)], "u long, v long")
     assert sorted(r[0] for r in baselines.interval_labels(loop).groupBy("scc").count().select("count").collect()) == [1, 2]
+
+
+def test_stretches_of_rows_join_what_their_paths_join(monkeypatch):
+    import pyarrow as pa
+
+    from pathreach import components
+
+    monkeypatch.setattr(components, "FOREST_ROWS", 5)  # stretches that cut paths
+    paths = {1: "ABC", 2: "DEFGHIJK", 3: "L", 4: "CM", 5: "NKO"}
+    rows = [(p, v) for p, nodes in paths.items() for v in nodes]
+    batches = (pa.record_batch([pa.array([p for p, _ in rows[i : i + 3]]), pa.array([v for _, v in rows[i : i + 3]])], names=["path_id", "node"]) for i in range(0, len(rows), 3))
+    of = {v: {v} for v in "ABCDEFGHIJKLMNO"}
+    for b in components._forest(batches):
+        for u, v in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            both = of[u] | of[v]
+            of |= dict.fromkeys(both, both)
+    assert {"".join(sorted(x)) for x in of.values()} == {"ABCM", "DEFGHIJKNO", "L"}
+
+
+@pytest.mark.parametrize(("method", "kind"), [("posting", "long"), ("link", "string")])
+def test_a_collection_beyond_the_limit_is_searched_by_components(spark, method, kind):
+    draw, paths = random.Random(4), {}
+    for part, (size, n) in enumerate([(8, 6), (8, 6), (14, 30), (3, 1)]):  # the third is beyond the limit by itself
+        for _ in range(n):
+            paths[len(paths)] = [100 * part + v for v in draw.sample(range(size), draw.randint(1, min(size, 5)))]
+    name = (lambda v: v) if kind == "long" else (lambda v: f"n{v}")
+    reached = closure(paths)
+    ends = [*sorted(reached), 999]
+    pairs = [(i * len(ends) + j, name(s), name(t), s in reached and t in reached[s]) for i, s in enumerate(ends) for j, t in enumerate(ends)]
+    steps = steps_of(spark.createDataFrame([(p, [name(v) for v in n]) for p, n in paths.items()], f"path_id long, nodes array<{kind}>")).cache()
+    queries = spark.createDataFrame([p[:3] for p in pairs], f"qid long, s {kind}, t {kind}")
+    assert sum(len(n) for n in list(paths.values())[12:42]) > 40
+    got = {r["qid"]: r["reachable"] for r in sequential.reach(queries, steps, method, limit=64 * 40).collect()}
+    assert got == {p[0]: p[3] for p in pairs}
