@@ -351,3 +351,16 @@ def test_a_collection_beyond_the_limit_is_searched_by_components(spark, method,
     assert sum(len(n) for n in list(paths.values())[12:42]) > 40
     got = {r["qid"]: r["reachable"] for r in sequential.reach(queries, steps, method, limit=64 * 40).collect()}
     assert got == {p[0]: p[3] for p in pairs}
+
+
+def test_hub_labels_of_a_graph_beyond_the_limit(spark, monkeypatch):
+    draw = random.Random(8)
+    pairs = sorted({(50 * part + draw.randrange(12), 50 * part + draw.randrange(12)) for part in range(4) for _ in range(14)} | {(900 + i, 900 + i) for i in range(5)})
+    edges = spark.createDataFrame(pairs, "u long, v long")
+    rows = lambda df: sorted((r["node"], sorted(r["outs"]), sorted(r["ins"])) for r in df.collect())
+    want = rows(baselines.hub_labels(edges))
+    monkeypatch.setattr(baselines, "MAX_LABEL_EDGES", 20)
+    assert len(pairs) > 20 and rows(baselines.hub_labels(edges)) == want
+    monkeypatch.setattr(baselines, "MAX_LABEL_EDGES", 2)
+    with pytest.raises(ValueError):
+        baselines.hub_labels(edges)
