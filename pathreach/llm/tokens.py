@@ -5,17 +5,19 @@ are safe to find without it: in front of a single space or line feed between two
 non-space characters, and behind such a line feed. So a batch of texts is cut there
 by Arrow, every distinct piece is encoded once by the library, and the ids are put
 together again by Arrow lookups. A piece of letters only is one unit of the
-tokenizer's own cut, so its merge model is asked directly; other pieces go through
-the whole tokenizer. Texts for which the cut could differ (runs of white space,
+tokenizer's own cut, so its merge model is asked directly, for many pieces at once with
+a letter between them that it merges with nothing; other pieces go through the whole
+tokenizer. Texts for which the cut could differ (runs of white space,
 other white space characters, special tokens) are encoded whole.
 """
 
 from __future__ import annotations
 
 import os
-import re
 from array import array
+from codecs import charmap_decode
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,10 +28,15 @@ BPE_FILE = "byte_bpe_50k.json"
 BATCH_BYTES = 6_000_000
 MEMORY = 400_000
 _CUT = "\x00"
-#: A wide test that Arrow can run, and the exact one for what it finds.
-_PERHAPS = r"\s\s|^\s|\s$|[^\x00-\x7F]\s|\s[^\x00-\x7F]|[\t\r\x0b\x0c]|[\x1c-\x1f]|<\||\x00"
-_ODD = re.compile(r"[^\S \n]|\s\s|^\s|\s$|<\||\x00")
-_LETTERS = re.compile(r" ?[A-Za-zÀ-ÖØ-öø-ÿ]+")
+#: Where the cut could differ: white space other than single spaces and line feeds inside a
+#: text, special tokens, the sign that marks cuts.
+_ODD = r"[\t\x0b-\r\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]|[ \n][ \n]|^[ \n]|[ \n]$|<\||\x00"
+#: Pieces of letters only, and those with a mark behind them.
+_LETTERS, _MARKED = (r"^ ?[A-Za-zÀ-ÖØ-öø-ÿ]+" + end for end in ("$", "[,.]$"))
+#: Pieces of letters that the merge model takes as one text.
+TOGETHER = 32
+#: Texts that go to the merge model at once.
+BLOCK = 500
 
 
 def tokenizer_path(name: str = BPE_FILE) -> str:
@@ -54,35 +61,57 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path or tokenizer_path())
-        self.merge = self.tokenizer.model.tokenize
-        self.letters = _byte_letters()
+        self.merge = Tokenizer(self.tokenizer.model)
+        letters = _byte_letters()
+        self.letters = "".join(chr(letters.get(b, b)) for b in range(256))
+        model, vocab, between = self.tokenizer.model, self.tokenizer.get_vocab(with_added_tokens=False), self.letters[0]
+        alone = between in vocab and sum(between in token for token in vocab) == 1
+        plain = not (model.dropout or model.ignore_merges or model.continuing_subword_prefix or model.end_of_word_suffix)
+        self.between = vocab[between] if alone and plain else None
         self.pieces, self.ids = pa.array([], pa.string()), pa.array([], pa.binary())
-        self.mark = {c: self._whole([c])[0] for c in ",."}
+        self.mark = {c: self.tokenizer.encode(c, add_special_tokens=False).ids[0] for c in ",."}
 
     def _whole(self, texts: list[str]) -> list[bytes]:
         coded = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
         return [array("i", e.ids).tobytes() for e in coded]
 
-    def _unit(self, piece: str) -> bytes:
-        if piece.isascii():
-            mapped = "\u0120" + piece[1:] if piece[0] == " " else piece
-        else:
-            mapped = piece.encode().decode("latin-1").translate(self.letters)
-        return array("i", [t.id for t in self.merge(mapped)]).tobytes()
-
-    def _encode_new(self, pieces: list[str]) -> list[bytes]:
-        out, others = [], []
-        for i, p in enumerate(pieces):
-            if _LETTERS.fullmatch(p):
-                out.append(self._unit(p))
-            elif p[-1:] in self.mark and _LETTERS.fullmatch(p, 0, len(p) - 1):
-                out.append(self._unit(p[:-1]) + self.mark[p[-1]])
-            else:
-                out.append(b"")
-                others.append(i)
-        for i, ids in zip(others, self._whole([pieces[i] for i in others]), strict=True):
-            out[i] = ids
-        return out
+    def _units(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of words that are one unit each, and how many each has."""
+        step = 1 if self.between is None else TOGETHER
+        texts = [charmap_decode("\0".join(words[i : i + step]).encode(), "strict", self.letters)[0] for i in range(0, len(words), step)]
+        ids, sizes = [], []
+        for i in range(0, len(texts), BLOCK):  # the library's answers are large
+            coded = [e.ids for e in self.merge.encode_batch_fast(texts[i : i + BLOCK], add_special_tokens=False)]
+            if self.between is None:
+                sizes.append(np.array([len(x) for x in coded], np.int64))
+                ids.append(np.fromiter(chain.from_iterable(coded), np.int32))
+                continue
+            for x in coded:
+                x.append(self.between)
+            flat = np.fromiter(chain.from_iterable(coded), np.int32)
+            sizes.append(np.diff(np.flatnonzero(flat == self.between), prepend=-1) - 1)
+            ids.append(flat[flat != self.between])
+        return np.concatenate([np.zeros(0, np.int32), *ids]), np.concatenate([np.zeros(0, np.int64), *sizes])
+
+    def _encode_new(self, pieces: pa.Array) -> pa.Array:
+        """The ids of each piece, as binary."""
+        plain, marked = (pc.match_substring_regex(pieces, x).to_numpy(zero_copy_only=False) for x in (_LETTERS, _MARKED))
+        letters = plain | marked
+        others = self._whole(pieces.filter(pa.array(~letters)).to_pylist())
+        ends = pieces.filter(pa.array(marked))
+        bare = pc.replace_with_mask(pieces, pa.array(marked), pc.utf8_slice_codeunits(ends, 0, -1))
+        ids, own = self._units(bare.filter(pa.array(letters)).to_pylist())
+        behind = marked[letters].astype(np.int64)
+        sizes = np.zeros(len(pieces), np.int64)
+        sizes[letters], sizes[~letters] = own + behind, [len(x) // 4 for x in others]
+        out = np.empty(int(sizes.sum()), np.int32)
+        of_letters = np.repeat(letters, sizes)
+        of_marks = np.zeros(len(out), bool)
+        of_marks[of_letters] = np.repeat(np.tile([False, True], len(own)), np.stack([own, behind], 1).ravel())
+        out[of_letters & ~of_marks], out[~of_letters] = ids, np.frombuffer(b"".join(others), np.int32)
+        out[of_marks] = np.where(pc.ends_with(ends, ",").to_numpy(zero_copy_only=False), self.mark[","], self.mark["."])
+        ends = np.concatenate(([0], np.cumsum(sizes))) * 4
+        return pa.Array.from_buffers(pa.binary(), len(pieces), [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(out)])
 
     def _lookup(self, pieces: pa.Array) -> pa.Array:
         """Places of distinct pieces in `self.ids`; new ones are encoded and remembered."""
@@ -91,16 +120,14 @@ class PieceEncoder:
         place = pc.index_in(pieces, self.pieces)
         new = pieces.filter(pc.is_null(place))
         at = len(self.pieces)
-        self.ids = pa.concat_arrays([self.ids, pa.array(self._encode_new(new.to_pylist()), pa.binary())])
+        self.ids = pa.concat_arrays([self.ids, self._encode_new(new)])
         self.pieces = pa.concat_arrays([self.pieces, new])
         return pc.replace_with_mask(place, pc.is_null(place), pa.array(np.arange(at, at + len(new), dtype=np.int32)))
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """String array (null: empty) -> (all ids as int32, offset of each text's ids)."""
         texts = pc.fill_null(texts, "")
-        odd = pc.match_substring_regex(texts, _PERHAPS).to_numpy(zero_copy_only=False).copy()
-        for i in np.flatnonzero(odd):
-            odd[i] = bool(_ODD.search(texts[int(i)].as_py()))
+        odd = pc.match_substring_regex(texts, _ODD).to_numpy(zero_copy_only=False)
         plain = texts.filter(pa.array(~odd)) if odd.any() else texts
         # every piece keeps the space in front of it; a line feed is a piece
         cut = pc.replace_substring(pc.replace_substring(plain, " ", _CUT + " "), "\n", f"{_CUT}\n{_CUT}")

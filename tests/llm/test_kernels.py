@@ -189,3 +189,17 @@ def test_topk_block_selection():
 def test_endings_are_stable():
     assert brown_lm.ending(b"walking") == brown_lm.ending(b"talking")
     assert 0 <= brown_lm.ending("é".encode()) < brown_lm.ENDINGS and zlib.crc32(b"") == 0
+
+
+def test_pieces_encoded_together_equal_the_library():
+    from pathreach.llm import tokens
+
+    assert PieceEncoder().between is not None
+    words = ["the", "Weltall", "naïve", "ÿÀ", "zzqxjk", "a", "I", "x" * 300, "end.", "so,", "don't", "3.14", "a.b", "été.", "Тест,", "漢字", "..", "."]
+    texts = [" ".join(words[i % len(words)] + "ab"[: i % 3] for i in range(k, k + 90)) for k in range(40)] + ["a b", "a　", " a", "a\n", "a\n\nb", "a\x1cb", "\x85", "a\nb c", "Ā ĠĀ", "", None]
+    tok = PieceEncoder().tokenizer
+    for together in (tokens.TOGETHER, 1):
+        encoder = PieceEncoder()
+        encoder.between = encoder.between if together > 1 else None
+        ids, offsets = encoder.encode(pa.array(texts, pa.string()))
+        assert [ids[a:b].tolist() for a, b in zip(offsets[:-1], offsets[1:], strict=True)] == [tok.encode(t or "", add_special_tokens=False).ids for t in texts]
