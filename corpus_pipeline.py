@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathreach.llm import mixing, nbsvm, order_minhash, packing, pii
-from pathreach.llm.common import staged, table
+from pathreach.llm.common import give_back, staged, table
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -20,11 +20,13 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One row of each class of equal or near-duplicate texts stays."""
+    give_back(spark)
     return order_minhash.drop_near_duplicates(docs)
 
 
 def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Detected entities become surrogates; n_chars follows the text."""
+    give_back(spark)
     out = pii.replace_pii(docs, count=None)
     if "n_chars" in docs.columns:
         kind = docs.schema["n_chars"].dataType
@@ -34,11 +36,13 @@ def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every document as many times as the mix takes it; those it does not take go."""
+    give_back(spark)
     return mixing.mixed(docs)
 
 
 def packs(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of all documents in their sequences."""
+    give_back(spark)
     return packing.pack(docs)
 
 

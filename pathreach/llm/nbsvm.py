@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded, fold, table
+from .common import bounded, fold, give_back, table
 from .features import DIM, FOLDS, WordTable, ngram_bins, training_rows, training_sample, word_and_shape
 
 #: Training documents of each class: the documented bound of the labelled sample.
@@ -163,7 +163,10 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", per_class: i
     lists = got.column("bins").combine_chunks()  # rows are views of one array
     values, ends = lists.values.to_numpy(), lists.offsets.to_numpy()
     rows = [values[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
-    return train(rows, got.column("label").to_numpy().astype(float), got.column("weight").to_numpy(), all_counts(docs, labels, label))
+    model = train(rows, got.column("label").to_numpy().astype(float), got.column("weight").to_numpy(), all_counts(docs, labels, label))
+    del got, lists, values, rows
+    give_back()
+    return model
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
