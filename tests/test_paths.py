@@ -270,6 +270,23 @@ def test_sums_over_reached_sets_equal_the_steps():
                 assert (a.walk, a.popped, a.enqueued, vars(a.cost)) == (b.walk, b.popped, b.enqueued, vars(b.cost)), (case, m, s, t)
 
 
+@pytest.mark.parametrize("turn", [1, 1 << 20])
+def test_searches_side_by_side_equal_the_steps(monkeypatch, turn):
+    rng = random.Random(11)
+    monkeypatch.setattr(sequential, "TURN", turn)
+    for case in range(20):
+        n = rng.choice([5, 30, 90])
+        monkeypatch.setattr(sequential, "ROW_BYTES", 5 * n * rng.choice([1, 3, 400]))
+        monkeypatch.setattr(sequential, "FEW", rng.choice([0, 0.15, 0.9]))
+        snap = sequential.Snapshot.of({p: rng.sample(range(n), rng.randint(1, min(n, 7))) for p in range(rng.choice([9, 60]))})
+        pairs = [(rng.randrange(n + 1), rng.randrange(n + 1)) for _ in range(40)]
+        for m in sequential.METHODS:
+            want = [sequential.run_one(snap, s, t, m, 64, trace=[]) for s, t in pairs]
+            got = sequential.run_many(snap, pairs, m, 64, walks=False)
+            for a, b in zip(got, want, strict=True):
+                assert (a.walk is None, a.popped, a.enqueued, vars(a.cost)) == (b.walk is None, b.popped, b.enqueued, vars(b.cost)), (case, m)
+
+
 @pytest.mark.parametrize("method", sequential.METHODS)
 def test_a_node_on_very_many_paths_lists_no_links(method):
     """5,000 paths through one node have 25 million link entries, which are counted only."""
