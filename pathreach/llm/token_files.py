@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import bounded, fresh_path, table
-from .tokens import PieceEncoder, text_slices
+from .tokens import text_slices, worker_encoder
 
 END_ID = 2
 SCHEMA = "doc_id long, part int, start_in_part long, n_tokens int, tokens array<int>"
@@ -35,7 +35,7 @@ def _encoder(path: str | None, end_id: int):
 
         part, done, encoder = TaskContext.get().partitionId(), 0, None
         for batch in text_slices(batches):
-            encoder = encoder or PieceEncoder(path)
+            encoder = encoder or worker_encoder(path)
             ids, offsets = encoder.encode(batch.column(1))
             sizes = np.diff(offsets) + 1
             ends = np.cumsum(sizes)

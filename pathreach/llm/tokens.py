@@ -17,6 +17,7 @@ import os
 from array import array
 from codecs import charmap_decode
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import chain
 
 import numpy as np
@@ -54,7 +55,7 @@ def _byte_letters() -> dict[int, int]:
 
 
 class PieceEncoder:
-    """Encodes many texts; made once per task."""
+    """Encodes many texts; made once per task, or once per worker (`worker_encoder`)."""
 
     def __init__(self, path: str | None = None):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -153,6 +154,12 @@ class PieceEncoder:
         return out, np.concatenate(([0], np.cumsum(sizes)))
 
 
+@lru_cache(maxsize=1)
+def worker_encoder(path: str | None = None) -> PieceEncoder:
+    """The encoder of this worker: its tasks share the tokenizer and the remembered pieces."""
+    return PieceEncoder(path)
+
+
 def text_slices(batches: Iterator[pa.RecordBatch], text: str = "text") -> Iterator[pa.RecordBatch]:
     """Record batches cut into slices of about BATCH_BYTES of text (one row at least)."""
     for batch in batches:

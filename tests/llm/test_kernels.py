@@ -203,3 +203,21 @@ def test_pieces_encoded_together_equal_the_library():
         encoder.between = encoder.between if together > 1 else None
         ids, offsets = encoder.encode(pa.array(texts, pa.string()))
         assert [ids[a:b].tolist() for a, b in zip(offsets[:-1], offsets[1:], strict=True)] == [tok.encode(t or "", add_special_tokens=False).ids for t in texts]
+
+
+def test_tasks_of_a_worker_share_the_token_encoder(monkeypatch):
+    from types import SimpleNamespace
+
+    from pyspark import TaskContext
+
+    from pathreach.llm import token_files, tokens
+
+    made = []
+    monkeypatch.setattr(TaskContext, "get", classmethod(lambda cls: SimpleNamespace(partitionId=lambda: 3)))
+    monkeypatch.setattr(tokens.PieceEncoder, "_whole", lambda self, texts, own=tokens.PieceEncoder._whole: (made.append(len(texts)), own(self, texts))[1])
+    texts = [f"Line {i} of a text, 12{i}%" for i in range(9)] + ["two  spaces", "", None]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(12)), pa.array(texts)], names=["doc_id", "text"])
+    first, second = ([b.to_pydict() for b in token_files._encoder(None, 2)(iter([batch]))] for _ in range(2))
+    assert first == second and len(made) == 4 and made[0] > made[2] == 0  # the second task meets no new piece
+    want = tokens.PieceEncoder().tokenizer.encode_batch([t or "" for t in texts], add_special_tokens=False)
+    assert first[0]["tokens"] == [[*e.ids, 2] for e in want]
