@@ -9,6 +9,7 @@ import pytest
 from pathreach.model import steps_of
 from pathreach.operators import counted, sequential
 from pathreach.plans import workloads
+from pathreach.sources import tables
 
 
 @pytest.mark.parametrize("page", [64, 4096])
@@ -42,3 +43,12 @@ def test_pairs_of_a_snapshot_are_those_of_its_steps(spark):
     assert got.dtypes == workloads.query_pairs(steps, 300).dtypes
     assert sorted(got.collect()) == sorted(workloads.query_pairs(steps, 300).collect())
     assert workloads.pairs_of(spark, pa.array([], pa.int64()), 3).count() == 0
+
+
+def test_the_sweep_of_paths_builds_its_steps_once(spark):
+    d = "/root/testdata/sf0.001"
+    whole = tables.collection(spark, d, "order_part")
+    for x, steps in workloads.sweep("paths", spark, d):
+        assert "Exchange" not in steps._jdf.queryExecution().toString()
+        assert steps.schema.names == whole.schema.names
+        assert sorted(steps.collect()) == sorted(whole.filter(f"path_id % 10 < {x}").collect())
