@@ -6,6 +6,7 @@ import random
 
 import pyarrow as pa
 import pytest
+from pathreach import queries
 from pathreach.model import steps_of
 from pathreach.operators import counted, sequential
 from pathreach.plans import workloads
@@ -52,3 +53,10 @@ def test_the_sweep_of_paths_builds_its_steps_once(spark):
         assert "Exchange" not in steps._jdf.queryExecution().toString()
         assert steps.schema.names == whole.schema.names
         assert sorted(steps.collect()) == sorted(whole.filter(f"path_id % 10 < {x}").collect())
+
+
+@pytest.mark.parametrize("name", ["q_reach_posting_sequential_order_part_sparse"])
+def test_counts_need_no_python_task(spark, name):
+    got = queries.QUERIES[name](spark, "/root/testdata/sf0.001")
+    assert "MapInPandas" not in got._jdf.queryExecution().toString()
+    assert got.count() == (4 if name == "q_visited" else 200)
