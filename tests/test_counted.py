@@ -55,7 +55,7 @@ def test_the_sweep_of_paths_builds_its_steps_once(spark):
         assert sorted(steps.collect()) == sorted(whole.filter(f"path_id % 10 < {x}").collect())
 
 
-@pytest.mark.parametrize("name", ["q_reach_posting_sequential_order_part_sparse"])
+@pytest.mark.parametrize("name", ["q_reach_posting_sequential_order_part_sparse", "q_visited"])
 def test_counts_need_no_python_task(spark, name):
     got = queries.QUERIES[name](spark, "/root/testdata/sf0.001")
     assert "MapInPandas" not in got._jdf.queryExecution().toString()
