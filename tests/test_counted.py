@@ -60,3 +60,52 @@ def test_counts_need_no_python_task(spark, name):
     got = queries.QUERIES[name](spark, "/root/testdata/sf0.001")
     assert "MapInPandas" not in got._jdf.queryExecution().toString()
     assert got.count() == (4 if name == "q_visited" else 200)
+
+
+@pytest.mark.parametrize("m", sequential.METHODS)
+def test_walks_equal_those_of_the_snapshot(spark, m):
+    rng = random.Random(5)
+    for n, paths in ((9, 3), (14, 40), (60, 200)):
+        lists = {3 * p: [10 * v for v in rng.sample(range(n), rng.randint(1, 7))] for p in range(paths)}
+        snap = sequential.Snapshot.of(lists)
+        names = snap.names.to_pylist()
+        pairs = [(s, t) for s in names for t in rng.sample(names, min(9, len(names)))] + [(names[0], 7), (None, names[0])]
+        queries = spark.createDataFrame([(i, *p) for i, p in enumerate(pairs)], "qid long, s long, t long")
+        steps = steps_of(spark.createDataFrame(list(lists.items())[::-1], "path_id long, nodes array<long>")).repartition(3)
+        found = sequential.search(queries, steps, m)
+        assert "MapInPandas" not in found._jdf.queryExecution().toString()
+        assert found.dtypes == sequential.search(queries, steps, m, held=sequential.publish(steps)).dtypes
+        got = {r["qid"]: r for r in found.collect()}
+        for i, (s, t) in enumerate(pairs):
+            a, r = sequential.run_one(snap, s, t, m), got[i]
+            assert (r["path"], r["reachable"], r["hops"]) == (a.walk, a.walk is not None, len(a.walk) - 1 if a.walk else None), (m, s, t)
+            assert tuple(r)[7:] == (a.popped, a.enqueued, a.cost.lists, a.cost.entries, a.cost.pages)
+
+
+@pytest.mark.parametrize("axis", ["length", "nodes", "zipf"])
+def test_a_sweep_is_counted_beyond_the_broadcast_limit(spark, monkeypatch, axis):
+    def refused(*_, **__):
+        raise ValueError("the driver holds no steps")
+
+    monkeypatch.setattr(sequential, "snapshot", refused)
+    for _, steps in workloads.sweep(axis, spark, "/root/testdata/sf0.001"):
+        held = counted.Counted.of(steps)
+        assert steps._jdf.queryExecution().toString().count("Exchange rangepartitioning") <= 1
+        got = held.search(workloads.pairs_of(spark, held.names, 50), "link")
+        assert got.count() == 50 and held.names.equals(pa.array(sorted(r[0] for r in steps.select("node").distinct().collect()), pa.int64()))
+        held.destroy()
+
+
+def test_pieces_join_where_a_path_goes_on(spark):
+    size = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(size)
+    spark.conf.set(size, 2)
+    lists = [(None, [5, 6, 7, 8, 9]), (-3, [9, 8, 7]), (4, [6]), (5, [5])]
+    steps = steps_of(spark.createDataFrame(lists, "path_id long, nodes array<long>"))
+    held = counted.Counted.of(steps)
+    assert held.bodies.count() >= 5
+    spark.conf.set(size, before)
+    queries = spark.createDataFrame([(1, 5, 9), (2, 9, 5), (3, 6, 5), (4, 9, 7)], "qid long, s long, t long")
+    assert {r["qid"]: r["reachable"] for r in held.search(queries, "suffix").collect()} == {1: True, 2: False, 3: False, 4: True}
+    with pytest.raises(ValueError, match="10 steps"):
+        counted.Counted.of(steps, limit=9)
