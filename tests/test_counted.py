@@ -6,8 +6,8 @@ import random
 
 import pyarrow as pa
 import pytest
-from pathreach import queries
-from pathreach.model import steps_of
+from pathreach import queries, queries_extra  # noqa: F401 (registers its queries)
+from pathreach.model import build_steps, steps_of
 from pathreach.operators import counted, sequential
 from pathreach.plans import workloads
 from pathreach.sources import tables
@@ -109,3 +109,24 @@ def test_pieces_join_where_a_path_goes_on(spark):
     assert {r["qid"]: r["reachable"] for r in held.search(queries, "suffix").collect()} == {1: True, 2: False, 3: False, 4: True}
     with pytest.raises(ValueError, match="10 steps"):
         counted.Counted.of(steps, limit=9)
+
+
+def test_paths_of_customers_are_dealt_once(spark):
+    d = "/root/testdata/sf0.001"
+    steps = tables.collection(spark, d, "cust_part")
+    plan = steps._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(path_id") == 1 and "hashpartitioning(path_id#" not in plan.replace("Exchange hashpartitioning(path_id#", "")
+    order = [f"o{i + 1}" for i in range(6)]
+    want = build_steps(tables.raw_steps(spark, d, "cust_part"), "path_id", "node", order)
+    assert sorted(steps.collect()) == sorted(want.collect())
+
+
+@pytest.mark.parametrize("m", ["posting", "link"])
+def test_reach_of_whole_numbers_holds_no_steps_in_the_driver(spark, monkeypatch, m):
+    def refused(*_, **__):
+        raise ValueError("the driver holds no steps")
+
+    monkeypatch.setattr(sequential, "snapshot", refused)
+    got = queries.QUERIES[f"q_reach_{m}_cust_part"](spark, "/root/testdata/sf0.001")
+    assert "MapInPandas" not in got._jdf.queryExecution().toString()
+    assert got.count() == 5000
