@@ -381,3 +381,18 @@ def test_hub_labels_of_a_graph_beyond_the_limit(spark, monkeypatch):
     monkeypatch.setattr(baselines, "MAX_LABEL_EDGES", 2)
     with pytest.raises(ValueError):
         baselines.hub_labels(edges)
+
+
+def test_a_component_beyond_the_driver_is_labelled_by_a_task(spark, monkeypatch):
+    draw = random.Random(9)
+    pairs = [(draw.randrange(40), draw.randrange(40)) for _ in range(70)] + [(i, i) for i in range(42)]
+    edges = spark.createDataFrame(pairs + pairs[:30], "u long, v long")
+    rows = lambda df: sorted((r["node"], r["outs"], r["ins"]) for r in df.collect())
+    want = rows(baselines.hub_labels(edges.distinct()))
+    reached = {v: {v} for v in range(42)}
+    for _ in range(42):
+        for u, v in pairs:
+            reached[u] = reached[u] | reached[v]
+    assert all(bool(set(o) & set(i)) == (t in reached[s]) for s, o, _ in want for t, _, i in want)
+    monkeypatch.setattr(baselines, "DRIVER_LABEL_EDGES", 20)
+    assert rows(baselines.hub_labels(edges)) == want
