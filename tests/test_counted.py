@@ -130,3 +130,10 @@ def test_reach_of_whole_numbers_holds_no_steps_in_the_driver(spark, monkeypatch,
     got = queries.QUERIES[f"q_reach_{m}_cust_part"](spark, "/root/testdata/sf0.001")
     assert "MapInPandas" not in got._jdf.queryExecution().toString()
     assert got.count() == 5000
+
+
+def test_answers_with_attributes_pass_by_the_driver(spark):
+    got = queries.QUERIES["q_answers_with_attributes"](spark, "/root/testdata/sf0.001")
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastExchange" not in plan and "MapInPandas" not in plan
+    assert got.count() > 0
